@@ -53,8 +53,8 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 
 def ascii_lower(text: Column) -> Column:
-    """A-Z become a-z; every other character stays."""
-    return F.translate(text, A_TO_Z, A_TO_Z.lower())
+    """A-Z become a-z; every other character stays.  Texts of ASCII alone take the faster function."""
+    return F.when(F.octet_length(text) == F.length(text), F.lower(text)).otherwise(F.translate(text, A_TO_Z, A_TO_Z.lower()))
 
 
 def remainder(doc_id: Column, modulus: int) -> Column:
