@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, let
+from .common import A_TO_Z, ascii_lower, let
 
 WORD_GAP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
@@ -106,7 +106,7 @@ def op1_license_scan(docs: DataFrame) -> DataFrame:
 
 OP1_SQL = rf"""
 WITH t({NAMES}) AS (VALUES {values_sql()}),
-d AS (SELECT row_number() OVER () AS k, doc_id, regexp_extract_all(lower(coalesce(text, '')), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
+d AS (SELECT row_number() OVER () AS k, doc_id, regexp_extract_all(translate(coalesce(text, ''), '{A_TO_Z}', '{A_TO_Z.lower()}'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
 p AS (SELECT k, unnest(range(1, len(w))) AS p, w FROM d),
 h AS (SELECT DISTINCT k, t.*, p - 1 - q AS diagonal FROM p JOIN t ON gram = w[p] || ' ' || w[p + 1]),
 g AS (SELECT *, coalesce(diagonal - lag(diagonal) OVER (PARTITION BY k, tid ORDER BY diagonal, q), 0) > slack AS gap FROM h),
