@@ -31,7 +31,7 @@ def powers(base: int, n: int) -> np.ndarray:
 class Kernel:
     """Hashes of the words between the given separator bytes, A-Z lower-cased."""
 
-    def __init__(self, separators=WS_SEPARATORS):
+    def __init__(self, separators: tuple = WS_SEPARATORS):
         self.lower = np.arange(256, dtype=np.uint8)
         self.lower[65:91] += 32
         self.is_word = np.ones(256, bool)
