@@ -1,3 +1,57 @@
-ORACLE_SQL=None
-STAGES=[]
-def run(spark, sf_dir): raise NotImplementedError
+"""A corpus pipeline of five operators: toxicity, quality rules, near-duplicates, mixing, piece encoding.
+
+Each stage takes (spark, docs, sf_dir), works on all that the one before kept, and returns the columns of documents,
+but for the last, which returns what op6 returns.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from earlyfold.llm import mixing, near_dedup, piece_codec, quality_rules, toxicity
+from earlyfold.llm.common import staged, table
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score under the threshold stay."""
+    scored = toxicity.toxicity_scores(docs, table(spark, sf_dir, "labels"), docs.columns)
+    return scored.where(F.col("score") < toxicity.THRESHOLD).select(*docs.columns)
+
+
+def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that no rule rejects stay."""
+    return quality_rules.apply_rules(docs).where("kept").select(*docs.columns)
+
+
+def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near-duplicates, the document of the smallest id stays.  Ids are unique in documents; if rows
+    share an id, all rows of a kept id stay."""
+    kept = near_dedup.near_duplicates(docs).where("kept").select("doc_id").distinct()
+    return docs.join(kept.withColumnRenamed("doc_id", "kept_id"), docs["doc_id"].eqNullSafe(F.col("kept_id")), "left_semi")
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The mix in training order: a row per copy that it takes."""
+    return mixing.copies_in_order(mixing.mixing_plan(docs, docs.columns), docs.columns)
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Ids and decoded text of each copy, as digests."""
+    return piece_codec.op6_piece_codec(docs)
+
+
+STAGES = [
+    ("toxicity", drop_toxic), ("quality rules", drop_low_quality), ("near-duplicates", keep_one_of_each_group),
+    ("mixing", mix_sources), ("piece encoding", encode),
+]
+
+#: Networks, sketches and merges aren't expressible in SQL; tests hold each stage against brute force.
+ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = staged(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)
