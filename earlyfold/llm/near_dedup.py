@@ -5,10 +5,11 @@ as its count of leading zeros and ten mantissa bits.  Equal sets become one node
 candidate nodes; a pair's Jaccard is first estimated from its registers, corrected for registers that agree by chance,
 and every pair that the estimate can't rule out is confirmed on the full sets.
 
-Groups are found without their pairs.  In a round, each bucket compares its members with one pivot; confirmed links
-are closed to components and a pair inside one component is never looked at again.  A few rounds with other pivots
-shrink a group of thousands to one component; all pairs that are left in a bucket between different components are
-then compared, so no link between different components is lost and no cap is set.
+Groups are found without their pairs.  In a round, each bucket compares its members with one pivot (first the most
+central member, then another); confirmed links are closed to components and a pair inside one component is never
+looked at again.  That shrinks a group of thousands to one component and its outliers.  All pairs that are left in a
+bucket between different components are then compared if their sizes allow a link, where shingles that one text alone
+holds count against it; so no link between different components is lost and no cap is set.
 
 Every intermediate result is a table in the shared folder; the driver sees counts only.
 
@@ -33,7 +34,7 @@ MANTISSA = 10
 EMPTY = np.uint16(0xFFFF)
 PERCENT = 85
 #: Rounds with one pivot a bucket before the remaining pairs are compared, and the estimate's margin in deviations.
-PIVOT_ROUNDS, MARGIN = 4, 6.0
+PIVOT_ROUNDS, MARGIN = 2, 6.0
 _kernel: list[Kernel] = []
 
 
@@ -161,36 +162,70 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
+def central(members: DataFrame) -> DataFrame:
+    """(node, weight): in how many shared places a node stands, with repetition; the middle of a group has the most."""
+    sizes = members.groupBy("key").agg(F.count("*").alias("n"))
+    return members.join(sizes, "key").groupBy("node").agg(F.sum("n").alias("weight"))
+
+
+def bounded(members: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Adds n_shingles and the sizes (low, high) that a linked partner of a node can have; drops nodes that can have
+    none.  A shingle that no other node here holds is in no intersection, so an intersection has at most
+    s = size - own shingles: from 100 s >= percent (size + partner - s) follows the largest partner, and from
+    100 partner >= percent size the smallest."""
+    here = members.select("node").distinct()
+    single = sets.join(here, "node", "left_semi").select("node", F.explode("shingles").alias("x")).groupBy("x").agg(F.min("node").alias("node"), F.count("*").alias("holders")).where("holders = 1")
+    own = single.groupBy("node").agg(F.count("*").alias("own"))
+    size = nodes.join(here, "node", "left_semi").select("node", "n_shingles").join(own, "node", "left")
+    s = F.col("n_shingles") - F.coalesce("own", F.lit(0))
+    limits = size.select("node", "n_shingles", F.ceil(F.col("n_shingles") * percent / 100).alias("low"), F.floor(100 * s / percent + s - F.col("n_shingles")).alias("high")).where("low <= high")
+    return members.join(limits, "node")
+
+
 def link_nodes(nodes: DataFrame, members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """(node, label) for the nodes of shared buckets."""
     labels = staged(members.select("node").distinct().withColumn("label", F.col("node")), "labels")
+    weights = staged(central(members), "weights")
     tested = None
     for turn in range(PIVOT_ROUNDS + 1):
         inside = members.join(labels, "node")
-        stats = inside.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.min(F.struct(F.xxhash64("label", F.lit(turn)).alias("h"), "label", "node")).alias("pivot")).where("low <> high")
         if turn < PIVOT_ROUNDS:
+            # The first pivots are the most central nodes, later ones any.
+            first = F.col("weight") if turn == 0 else F.xxhash64("label", F.lit(turn))
+            inside = inside.join(weights, "node")
+            stats = inside.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.max(F.struct(first.alias("first"), "label", "node")).alias("pivot")).where("low <> high")
             met = inside.join(stats, "key").where(F.col("label") != F.col("pivot.label")).select("node", F.col("pivot.node").alias("other"))
         else:
-            # All pairs of different components; one side leaves out each bucket's largest component.
-            sizes = inside.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max(F.struct("n", "label")).alias("most"), F.count("*").alias("labels")).where("labels > 1")
-            left = inside.join(sizes, "key").where(F.col("label") != F.col("most.label")).select("key", "node", "label")
-            right = inside.select("key", F.col("node").alias("other"), F.col("label").alias("its_label"))
-            met = left.join(right, "key").where("label <> its_label").select("node", "other")
+            met = remaining(inside, nodes, sets, percent)
         pairs = met.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
         pairs = staged(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
-        if not pairs.isEmpty():
-            tested = pairs if tested is None else tested.union(pairs)
-            links = staged(confirmed(pairs, nodes, sets, percent), "links")
-            if not links.isEmpty():
-                end = lambda s: labels.select(F.col("node").alias(s), F.col("label").alias(f"label_{s}"))  # noqa: E731, B023
-                joined = components(links.join(end("a"), "a").join(end("b"), "b").select(F.col("label_a").alias("a"), F.col("label_b").alias("b")))
-                renamed = joined.select(F.col("node").alias("label"), F.col("label").alias("new"))
-                labels = staged(labels.join(renamed, "label", "left").select("node", F.coalesce("new", "label").alias("label")), "labels")
-        elif stats.isEmpty():
-            break
+        if pairs.isEmpty():
+            continue
+        tested = pairs if tested is None else tested.union(pairs)
+        links = staged(confirmed(pairs, nodes, sets, percent), "links")
+        if not links.isEmpty():
+            end = lambda s: labels.select(F.col("node").alias(s), F.col("label").alias(f"label_{s}"))  # noqa: E731, B023
+            joined = components(links.join(end("a"), "a").join(end("b"), "b").select(F.col("label_a").alias("a"), F.col("label_b").alias("b")))
+            renamed = joined.select(F.col("node").alias("label"), F.col("label").alias("new"))
+            labels = staged(labels.join(renamed, "label", "left").select("node", F.coalesce("new", "label").alias("label")), "labels")
     return labels
 
 
+def remaining(inside: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """All pairs of different components that share a bucket and whose sizes allow a link.
+
+    One side leaves out each bucket's largest component.  A node meets the sizes that its bucket holds, then the nodes
+    of those sizes; so nodes that no partner's size suits cost nothing, however large the bucket."""
+    sizes = inside.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max(F.struct("n", "label")).alias("most"), F.count("*").alias("labels")).where("labels > 1")
+    mixed = staged(inside.join(sizes.select("key", F.col("most.label").alias("most")), "key"), "mixed")
+    limited = staged(bounded(mixed, nodes, sets, percent), "limited")
+    left = limited.where("label <> most").select("key", "node", "label", "n_shingles", "low", "high")
+    held = limited.select("key", F.col("n_shingles").alias("size")).distinct()
+    left = left.join(held, "key").where("size BETWEEN low AND high").select("key", "size", "node", "label", "n_shingles")
+    right = limited.select("key", F.col("n_shingles").alias("size"), F.col("node").alias("other"), F.col("label").alias("its_label"), F.col("low").alias("its_low"), F.col("high").alias("its_high"))
+    return left.join(right, ["key", "size"]).where("label <> its_label AND n_shingles BETWEEN its_low AND its_high").select("node", "other")
+
+
 def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs``."""
     texts = docs.select("doc_id", F.col(text).alias("text"))
