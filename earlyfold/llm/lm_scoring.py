@@ -33,7 +33,7 @@ HEAD, CLASSES, SLOTS = 1 << 18, 16, 16
 CLASS_BITS, SLOT_BITS = 13, 14
 ROUNDS, BATCH, RATE = 2, 16384, 0.3
 END, START = np.uint64(0x5EED5EED5EED5EED), np.uint64(0x0BEEF0BEEF0BEEF0)
-CHUNK = 1 << 14
+CHUNK = 1 << 12
 FLUSH = 1 << 20
 FAN = 256
 _kernel: list[Kernel] = []

@@ -100,7 +100,7 @@ def copies_in_order(plan: DataFrame, keep: list[str], text: str = "text") -> Dat
     """The mix itself: a row per copy, range-sorted by training position.  The partial pass takes the document's first
     ``part`` words (at most one document of a source is cut); n_chars, where kept, is the copy's own length."""
     whole = F.transform(F.sequence(F.lit(0), F.col("full_copies") - 1), lambda k: F.struct(k.cast("long").alias("k"), F.col("size").alias("words")))
-    copies = F.concat(F.when(F.col("full_copies") > 0, whole).otherwise(F.array().cast("array<struct<k:bigint,words:bigint>>")), F.when(F.col("part") > 0, F.array(F.struct(F.col("full_copies").alias("k"), F.col("part").alias("words")))).otherwise(F.array().cast("array<struct<k:bigint,words:bigint>>")))
+    copies = F.concat(F.when((F.col("full_copies") > 0) & (F.col("size") > 0), whole).otherwise(F.array().cast("array<struct<k:bigint,words:bigint>>")), F.when(F.col("part") > 0, F.array(F.struct(F.col("full_copies").alias("k"), F.col("part").alias("words")))).otherwise(F.array().cast("array<struct<k:bigint,words:bigint>>")))
     rows = plan.withColumn("copy", F.explode(copies))
     rows = rows.withColumn("copy_position", position(F.col("words_before") + F.col("copy.k") * F.col("source_size") + F.col("copy.words") / 2))
     cut = let(F.array_remove(F.split(F.col(text), WS_GAP), ""), lambda w: F.array_join(F.slice(w, 1, F.col("copy.words").cast("int")), " "))
