@@ -50,7 +50,7 @@ def parts_of(batch: pa.RecordBatch) -> list[tuple[np.ndarray, np.ndarray, float]
     ]
 
 
-def shares(n: np.ndarray, kinds: list) -> list[np.ndarray]:
+def shares(kinds: list) -> list[np.ndarray]:
     """What one occurrence of each kind weighs in its text; repeats are shares of the words."""
     of = [np.diff(kinds[0][1]), np.diff(kinds[1][1]), np.diff(kinds[0][1])]
     return [scale / np.maximum(m, 1) for m, (_, _, scale) in zip(of, kinds, strict=True)]
@@ -62,7 +62,7 @@ def feature_batches(batches):
             kinds = parts_of(part)
             for i in range(part.num_rows):
                 f, v = [], []
-                for (rows, bounds, _), share in zip(kinds, shares(part.num_rows, kinds), strict=True):
+                for (rows, bounds, _), share in zip(kinds, shares(kinds), strict=True):
                     found, n = np.unique(rows[bounds[i] : bounds[i + 1]], return_counts=True)
                     f.append(found)
                     v.append(n * share[i])
@@ -130,7 +130,7 @@ def grade_batches(model: Ordinal, at_least: int):
             for part in slices(batch):
                 kinds = parts_of(part)
                 s = np.zeros(part.num_rows)
-                for (rows, bounds, _), share in zip(kinds, shares(part.num_rows, kinds), strict=True):
+                for (rows, bounds, _), share in zip(kinds, shares(kinds), strict=True):
                     total = np.concatenate([[0.0], np.cumsum(model.weights[rows])])
                     s += (total[bounds[1:]] - total[bounds[:-1]]) * share
                 p = model.probabilities(s)

@@ -188,18 +188,19 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
     keep[bounds[:-1]] = True  # one row a word at least; an unusable one stays zero as its gradient is dropped
     rows, bounds = rows[keep], np.concatenate([[0], np.cumsum(keep)])[bounds]
     squares = np.full(len(net.vectors), 1e-4, np.float32)
-    m, s, step = ({k: np.zeros_like(x) for k, x in net.p.items()} for _ in range(2)).__iter__().__next__(), {k: np.zeros_like(x) for k, x in net.p.items()}, 0
+    m, s = ({k: np.zeros_like(x) for k, x in net.p.items()} for _ in range(2))
+    step = 0
     counts = np.ones(len(label), bool)
-    for epoch in range(epochs):
+    for _ in range(epochs):
         chosen = r.permutation(np.flatnonzero(counts))
         share = max(1e-3, label[chosen].mean())
         for lo in range(0, len(chosen), batch):
             pick = chosen[lo : lo + batch]
             words, local = np.unique(index[pick], return_inverse=True)
             local = local.reshape(len(pick), -1)
-            n = per_slice = bounds[words + 1] - bounds[words]
+            n = bounds[words + 1] - bounds[words]
             flat = rows[np.repeat(bounds[words] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
-            edges = np.concatenate([[0], np.cumsum(per_slice)])
+            edges = np.concatenate([[0], np.cumsum(n)])
             inputs = net.words(flat, edges)
             g, d_inputs, _ = net.gradients(inputs, local, mask[pick], label[pick], np.where(label[pick] > 0, 0.5 / share, 0.5 / (1 - share)))
             step += 1
