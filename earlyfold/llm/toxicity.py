@@ -49,8 +49,8 @@ def word_features(buf: np.ndarray, hashes: np.ndarray, starts: np.ndarray, ends:
     chars = kernel().lower[buf[np.repeat(starts, size) + place]]
     value = kernel().values[chars]
     room = np.repeat(size, size) - place
-    owner = np.repeat(np.arange(len(size)), size)
-    owners, rows = [np.arange(len(size))], [(hashes >> np.uint64(64 - WORD_BITS)).astype(np.int64)]
+    owner = np.repeat(np.arange(len(size), dtype=np.int32), size)
+    owners, rows = [np.arange(len(size), dtype=np.int32)], [(hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32)]
     for n in GRAMS:
         fits = np.flatnonzero(room >= n)
         total = np.full(len(fits), n, np.uint64)
@@ -58,7 +58,7 @@ def word_features(buf: np.ndarray, hashes: np.ndarray, starts: np.ndarray, ends:
             total += value[fits + k] * np.uint64(pow(ODD, k + 1, 1 << 64))
         total = mix(total + (place[fits] == 0).astype(np.uint64) * np.uint64(0x9E37))
         owners.append(owner[fits])
-        rows.append((total >> np.uint64(64 - CHAR_BITS)).astype(np.int64) + (1 << WORD_BITS))
+        rows.append((total >> np.uint64(64 - CHAR_BITS)).astype(np.int32) + np.int32(1 << WORD_BITS))
     owners, rows = np.concatenate(owners), np.concatenate(rows)
     order = np.argsort(owners, kind="stable")
     return rows[order], np.searchsorted(owners[order], np.arange(len(size) + 1))
@@ -180,7 +180,7 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
     label = toxic[texts].astype(np.float32)
     # Rows that too few texts hold are left out of training and stay zero.
     per_word = np.diff(bounds)
-    seen = np.unique(np.repeat(texts, index.shape[1])[mask.ravel()].astype(np.int64) * len(per_word) + index.ravel()[mask.ravel()]) % len(per_word)
+    seen = np.unique(np.repeat(texts, index.shape[1])[mask.ravel()].astype(np.int64) * len(per_word) + index[mask]) % len(per_word)
     in_texts = np.bincount(seen, minlength=len(per_word))
     support = np.bincount(rows, np.repeat(in_texts, per_word), len(net.vectors))
     usable = support >= max(LEAST_TEXTS, LEAST_SHARE * len(toxic))
@@ -244,7 +244,7 @@ def windows_of(batch: pa.RecordBatch):
     text, start = window_starts(np.diff(bounds))
     place = (bounds[text] + start)[:, None] + np.arange(WINDOW)
     mask = place < bounds[text + 1][:, None]
-    index = which[np.minimum(place, max(0, len(which) - 1))] if len(which) else place
+    index = which.astype(np.int32)[np.minimum(place, max(0, len(which) - 1))] if len(which) else place.astype(np.int32)
     return rows, row_bounds, text, np.where(mask, index, 0), mask
 
 
