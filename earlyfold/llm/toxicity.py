@@ -168,7 +168,7 @@ class Network:
         return g, d_inputs, logit
 
 
-def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndarray, rows: np.ndarray, bounds: np.ndarray, epochs: int = 4, batch: int = 512) -> Network:
+def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndarray, rows: np.ndarray, bounds: np.ndarray, epochs: int = 4, batch: int = 512, least_steps: int = 320) -> Network:
     """Windows ``index`` (into words, whose table rows are given) of ``texts`` (numbered); ``toxic``: label by text."""
     net, r = Network(), np.random.default_rng(11)
     # Windows of one clean word over and over, which junk texts hold, are added as windows that aren't toxic.
@@ -191,6 +191,9 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
     m, s = ({k: np.zeros_like(x) for k, x in net.p.items()} for _ in range(2))
     step = 0
     counts = np.ones(len(label), bool)
+    if len(label) < batch * least_steps // epochs:  # a small sample is read more often, in smaller steps
+        batch = max(64, batch * epochs * len(label) // (batch * least_steps))
+        epochs = max(epochs, min(20, least_steps * batch // len(label)))
     for _ in range(epochs):
         chosen = r.permutation(np.flatnonzero(counts))
         share = max(1e-3, label[chosen].mean())
