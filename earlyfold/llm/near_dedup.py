@@ -8,8 +8,8 @@ and every pair that the estimate can't rule out is confirmed on the full sets.
 Groups are found without their pairs.  In a round, each bucket compares its members with one pivot (first the most
 central member, then another); confirmed links are closed to components and a pair inside one component is never
 looked at again.  That shrinks a group of thousands to one component and its outliers.  All pairs that are left in a
-bucket between different components are then compared if their sizes allow a link, where shingles that one text alone
-holds count against it; so no link between different components is lost and no cap is set.
+bucket between different components are then compared if they share one of the rare shingles on which a link depends
+(an exact condition); so no link between different components is lost and no cap is set.
 
 Every intermediate result is a table in the shared folder; the driver sees counts only.
 
@@ -23,6 +23,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import A_TO_Z, staged
@@ -168,18 +169,18 @@ def central(members: DataFrame) -> DataFrame:
     return members.join(sizes, "key").groupBy("node").agg(F.sum("n").alias("weight"))
 
 
-def bounded(members: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Adds n_shingles and the sizes (low, high) that a linked partner of a node can have; drops nodes that can have
-    none.  A shingle that no other node here holds is in no intersection, so an intersection has at most
-    s = size - own shingles: from 100 s >= percent (size + partner - s) follows the largest partner, and from
-    100 partner >= percent size the smallest."""
-    here = members.select("node").distinct()
-    single = sets.join(here, "node", "left_semi").select("node", F.explode("shingles").alias("x")).groupBy("x").agg(F.min("node").alias("node"), F.count("*").alias("holders")).where("holders = 1")
-    own = single.groupBy("node").agg(F.count("*").alias("own"))
-    size = nodes.join(here, "node", "left_semi").select("node", "n_shingles").join(own, "node", "left")
-    s = F.col("n_shingles") - F.coalesce("own", F.lit(0))
-    limits = size.select("node", "n_shingles", F.ceil(F.col("n_shingles") * percent / 100).alias("low"), F.floor(100 * s / percent + s - F.col("n_shingles")).alias("high")).where("low <= high")
-    return members.join(limits, "node")
+def rarest(here: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(x, node, label, n, place): each node's shingles x by rising number of holders among the nodes ``here``, as far
+    as a link can depend on them.
+
+    Two sets of sizes n and m that link share at least a = percent (n + m) / (100 + percent) shingles, so in any common
+    order the first n - a + 1 of one and the first m - a + 1 of the other have one in common; a is at least
+    percent n / 100.  Shingles of one holder come first and meet nothing."""
+    each = sets.join(here.select("node"), "node", "left_semi").select("node", F.explode("shingles").alias("x"))
+    held = each.groupBy("x").agg(F.count("*").alias("holders"))
+    ranked = each.join(held, "x").withColumn("place", F.row_number().over(W.partitionBy("node").orderBy("holders", "x")))
+    sized = here.join(nodes.select("node", F.col("n_shingles").alias("n")), "node")
+    return ranked.where("holders > 1").join(sized, "node").where(F.col("place") <= F.col("n") - F.ceil(F.col("n") * percent / 100) + 1).select("x", "node", "label", "n", "place")
 
 
 def link_nodes(nodes: DataFrame, members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -212,18 +213,20 @@ def link_nodes(nodes: DataFrame, members: DataFrame, sets: DataFrame, percent: i
 
 
 def remaining(inside: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """All pairs of different components that share a bucket and whose sizes allow a link.
-
-    One side leaves out each bucket's largest component.  A node meets the sizes that its bucket holds, then the nodes
-    of those sizes; so nodes that no partner's size suits cost nothing, however large the bucket."""
-    sizes = inside.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max(F.struct("n", "label")).alias("most"), F.count("*").alias("labels")).where("labels > 1")
-    mixed = staged(inside.join(sizes.select("key", F.col("most.label").alias("most")), "key"), "mixed")
-    limited = staged(bounded(mixed, nodes, sets, percent), "limited")
-    left = limited.where("label <> most").select("key", "node", "label", "n_shingles", "low", "high")
-    held = limited.select("key", F.col("n_shingles").alias("size")).distinct()
-    left = left.join(held, "key").where("size BETWEEN low AND high").select("key", "size", "node", "label", "n_shingles")
-    right = limited.select("key", F.col("n_shingles").alias("size"), F.col("node").alias("other"), F.col("label").alias("its_label"), F.col("low").alias("its_low"), F.col("high").alias("its_high"))
-    return left.join(right, ["key", "size"]).where("label <> its_label AND n_shingles BETWEEN its_low AND its_high").select("node", "other")
+    """All pairs that can link between different components, among the nodes whose buckets hold several components.
+
+    Pairs meet on a shingle of their shared beginnings (see ``rarest``); for each shingle, one side leaves out the
+    component that holds it most often."""
+    mixed = inside.groupBy("key").agg(F.min("label").alias("a"), F.max("label").alias("b")).where("a <> b").select("key")
+    here = staged(inside.join(mixed, "key").select("node", "label").distinct(), "mixed")
+    begin = staged(rarest(here, nodes, sets, percent), "beginnings")
+    most = begin.groupBy("x", "label").agg(F.count("*").alias("c")).groupBy("x").agg(F.max(F.struct("c", "label"))["label"].alias("most"), F.count("*").alias("labels")).where("labels > 1").select("x", "most")
+    left = begin.join(most, "x").where("label <> most").select("x", "node", "label", "n", "place")
+    right = begin.select("x", F.col("node").alias("other"), F.col("label").alias("its_label"), F.col("n").alias("m"), F.col("place").alias("its_place"))
+    need = F.ceil((F.col("n") + F.col("m")) * percent / (100 + percent))
+    fits = (F.col("label") != F.col("its_label")) & (F.col("place") <= F.col("n") - need + 1) & (F.col("its_place") <= F.col("m") - need + 1)
+    fits = fits & (F.least("n", "m") * 100 >= F.greatest("n", "m") * percent)
+    return left.join(right, "x").where(fits).select("node", "other")
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT, text: str = "text") -> DataFrame:
