@@ -4,14 +4,18 @@ Counts: every training text's tokens are counted (word hashes, summed in each ta
 dropped.  The most frequent tokens (a table of at most ``HEAD`` entries, cut at a count) travel with the tasks; counts
 of all other tokens meet the texts by a join.
 
-Model: the 255 most frequent tokens and one slot for the rest form 16 classes of 16.  With hashed features of the
-history (the last word, the one before, both together, the third last, and a bias) the probability of a token is a
-softmax over classes times a softmax over the class's slots; a token of the rest slot has its smoothed share of the
-rest's counts on top, so the probabilities of all tokens, one unseen token among them, sum to one.
+Model: the travelling tokens, and one leaf for the rest, are the leaves of a tree of 16 branches a node: the leaves of
+least weight are merged until 256 items are left, which form 16 classes of 16 slots.  The probability of a token is the
+product of a softmax at every node of its path, so each travelling token has its own probability in its context.  A
+softmax has the logarithm of the branch's smoothed count as its fixed part and learns hashed features of the history
+(the last word, the one before, both together, the third last, and a bias); untrained, it gives the base score.  A
+token of the rest leaf has its smoothed share of the rest's counts on top, so the probabilities of all tokens, one
+unseen token among them, sum to one.
 
 Training: in each of ``ROUNDS`` rounds the tasks start from the same weights, run minibatch gradient steps over their
-share of the training texts (each text in one round) and give back the change of their weights; changes are averaged
-by tokens in two levels.  The weights have a fixed size.
+share of the training texts (each text in one round) and give back the change of their weights; the changes of a row of
+weights are averaged over the tasks that used the row, by uses, in two levels.  The tables of weights grow with the
+number of distinct training tokens up to ``CLASS_BITS_MOST`` and ``SLOT_BITS_MOST``.
 
 Edge cases: a null text is empty, and the empty text is its end token alone; repeated rows are scored each; null ids
 count as training rows that are not held out; an empty table gives an empty result.
@@ -31,6 +35,9 @@ from .textkernel import Kernel, buffer_of, mix, per_text, slices
 
 HEAD, CLASSES, SLOTS = 1 << 18, 16, 16
 CLASS_BITS, SLOT_BITS = 13, 14
+CLASS_BITS_MOST, SLOT_BITS_MOST = 17, 18
+#: Logarithm of the weight of a branch that leads to no token.
+NONE = -40.0
 ROUNDS, BATCH, RATE = 2, 16384, 0.3
 END, START = np.uint64(0x5EED5EED5EED5EED), np.uint64(0x0BEEF0BEEF0BEEF0)
 CHUNK = 1 << 12
@@ -72,26 +79,72 @@ def count_batches(batches):
     yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(counts)], ["h", "c"])
 
 
+def table_bits(distinct: int) -> tuple[int, int]:
+    """Bits of the two tables: four rows a distinct token (one for each feature of the history) and eight."""
+    size = max(1, distinct).bit_length()
+    return min(max(CLASS_BITS, size + 2), CLASS_BITS_MOST), min(max(SLOT_BITS, size + 3), SLOT_BITS_MOST)
+
+
 class Model:
-    def __init__(self, head: np.ndarray, counts: np.ndarray):
+    def __init__(self, head: np.ndarray, counts: np.ndarray, rest: int = 1, bits: tuple[int, int] = (CLASS_BITS, SLOT_BITS)):
         order = np.argsort(head)
-        self.head, self.counts = head[order], counts[order]
-        top = np.lexsort((self.head, -self.counts))[: CLASSES * SLOTS - 1]
-        slot = np.full(len(head), CLASSES * SLOTS - 1, np.int64)
-        slot[top] = np.arange(len(top))
-        self.slot = slot
-        by_hash = np.sort(top)
-        self.top, self.top_slot = self.head[by_hash], slot[by_hash]
-        self.by_class = np.zeros((1 << CLASS_BITS, CLASSES), np.float32)
-        self.by_slot = np.zeros((1 << SLOT_BITS, SLOTS), np.float32)
+        self.head, self.counts, self.bits = head[order], counts[order], bits
+        self.grow(np.concatenate([self.counts + 1, [rest]]).astype(np.int64))
+        self.by_class = np.zeros((1 << bits[0], CLASSES), np.float32)
+        self.by_slot = np.zeros((1 << bits[1], SLOTS), np.float32)
+
+    def grow(self, weights: np.ndarray) -> None:
+        """The tree over the head's tokens and the rest (the last leaf).  Nodes 0 to 15 are the classes."""
+        n, slots = len(weights), CLASSES * SLOTS
+        inner = max(0, -(-(n - slots) // (SLOTS - 1)))
+        first = n - slots - (inner - 1) * (SLOTS - 1) + 1
+        by_weight = np.argsort(weights, kind="stable")
+        order, leaf, made = by_weight.tolist(), weights[by_weight].tolist(), []
+        parent, branch = [-1] * (n + inner), [0] * (n + inner)
+        below = np.full((CLASSES + inner, SLOTS), NONE)
+        i = j = 0
+        for node in range(inner):
+            total = 0
+            for b in range(SLOTS if node else first):
+                if j >= len(made) or (i < n and leaf[i] <= made[j]):
+                    item, weight, i = order[i], leaf[i], i + 1
+                else:
+                    item, weight, j = n + j, made[j], j + 1
+                parent[item], branch[item] = node, b
+                below[CLASSES + node, b] = np.log(weight)
+                total += weight
+            made.append(total)
+        left = sorted([(-w, x) for w, x in zip(leaf[i:], order[i:], strict=True)] + [(-w, n + j + k) for k, w in enumerate(made[j:])])
+        slot, mass = np.zeros(n + inner, np.int64), np.zeros(slots)
+        for s, (w, item) in enumerate(left):
+            slot[item], mass[s] = s, -w
+        with np.errstate(divide="ignore"):
+            below[:CLASSES] = np.maximum(np.log(mass.reshape(CLASSES, SLOTS)), NONE)
+            self.at_top = np.maximum(np.log(mass.reshape(CLASSES, SLOTS).sum(axis=1)), NONE).astype(np.float32)
+        self.below, self.parent, self.branch = below.astype(np.float32), np.array(parent, np.int32), np.array(branch, np.int8)
+        item = np.arange(n)
+        while (deep := self.parent[item] >= 0).any():
+            item = np.where(deep, n + self.parent[item], item)
+        self.slot = slot[item].astype(np.int32)
 
     def find(self, h: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         at = np.minimum(np.searchsorted(table, h), max(0, len(table) - 1))
         return at, table[at] == h if len(table) else np.zeros(len(h), bool)
 
-    def slots(self, h: np.ndarray) -> np.ndarray:
-        at, known = self.find(h, self.top)
-        return np.where(known, self.top_slot[at] if len(self.top) else 0, CLASSES * SLOTS - 1)
+    def leaves(self, h: np.ndarray) -> np.ndarray:
+        at, known = self.find(h, self.head)
+        return np.where(known, at, len(self.head))
+
+    def steps(self, slot: np.ndarray, leaf: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Below the classes: which token stands at which node and takes which branch there."""
+        found = [(np.arange(len(slot)), slot // SLOTS, slot % SLOTS)]
+        if leaf is not None:
+            at, item = np.arange(len(leaf)), leaf
+            while (deep := self.parent[item] >= 0).any():
+                at, item = at[deep], item[deep]
+                found.append((at, CLASSES + self.parent[item], self.branch[item]))
+                item = len(self.slot) + self.parent[item]
+        return tuple(np.concatenate([f[k] for f in found]) for k in range(3))
 
     def features(self, h: np.ndarray, bounds: np.ndarray) -> list[np.ndarray]:
         """Hashes of the history's features for every token."""
@@ -104,87 +157,117 @@ class Model:
         one, two, three = back
         return [mix(one + np.uint64(1)), mix(two + np.uint64(2)), mix(one * np.uint64(3) + mix(two)), mix(three + np.uint64(4)), np.full(len(h), 0x1234567, np.uint64)]
 
-    def rows(self, features: list[np.ndarray], cls: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        salt = cls.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-        a = np.stack([(f >> np.uint64(64 - CLASS_BITS)).astype(np.int32) for f in features])
-        b = np.stack([(mix(f + salt) >> np.uint64(64 - SLOT_BITS)).astype(np.int32) for f in features])
-        return a, b
+    def rows(self, features: list[np.ndarray], node: np.ndarray | None = None) -> list[np.ndarray]:
+        """Rows of the features in the table of classes, or in that of the nodes below them."""
+        if node is None:
+            return [(f >> np.uint64(64 - self.bits[0])).astype(np.int32) for f in features]
+        salt = node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        return [(mix(f + salt) >> np.uint64(64 - self.bits[1])).astype(np.int32) for f in features]
 
     @staticmethod
-    def softmax(table: np.ndarray, rows: np.ndarray) -> np.ndarray:
-        x = table[rows[0]]
+    def softmax(table: np.ndarray, rows: list[np.ndarray], fixed: np.ndarray) -> np.ndarray:
+        x = table[rows[0]] + fixed
         for r in rows[1:]:
-            x = x + table[r]
+            x += table[r]
         x -= x.max(axis=1, keepdims=True)
         np.exp(x, out=x)
         x /= x.sum(axis=1, keepdims=True)
         return x
 
-    def log_prob(self, h: np.ndarray, bounds: np.ndarray, slot: np.ndarray) -> np.ndarray:
-        """log10 of each token's slot probability."""
+    def log_prob(self, h: np.ndarray, bounds: np.ndarray, slot: np.ndarray, leaf: np.ndarray | None = None) -> np.ndarray:
+        """log10 of each token's slot probability, or of its leaf's."""
         features, out = self.features(h, bounds), np.empty(len(h))
         for lo in range(0, len(h), BATCH):
-            s = slot[lo : lo + BATCH]
-            a, b = self.rows([f[lo : lo + BATCH] for f in features], s // SLOTS)
-            k = np.arange(len(s))
-            out[lo : lo + BATCH] = np.log10(self.softmax(self.by_class, a)[k, s // SLOTS].astype(float)) + np.log10(self.softmax(self.by_slot, b)[k, s % SLOTS].astype(float))
+            s, own = slot[lo : lo + BATCH], [f[lo : lo + BATCH] for f in features]
+            at, node, branch = self.steps(s, None if leaf is None else leaf[lo : lo + BATCH])
+            top = self.softmax(self.by_class, self.rows(own), self.at_top)[np.arange(len(s)), s // SLOTS]
+            low = self.softmax(self.by_slot, self.rows([f[at] for f in own], node), self.below[node])[np.arange(len(at)), branch]
+            out[lo : lo + BATCH] = np.log10(np.maximum(top, 1e-37).astype(float)) + np.bincount(at, np.log10(np.maximum(low, 1e-37).astype(float)), len(s))
         return out
 
-    def learn(self, h: np.ndarray, bounds: np.ndarray, squares: list[np.ndarray]) -> None:
-        slot, features = self.slots(h), self.features(h, bounds)
+    def learn(self, h: np.ndarray, bounds: np.ndarray, squares: list[np.ndarray], uses: list[np.ndarray] | None = None) -> None:
+        leaf, features = self.leaves(h), self.features(h, bounds)
+        slot = self.slot[leaf]
         for lo in range(0, len(h), BATCH):
-            s = slot[lo : lo + BATCH]
-            both = self.rows([f[lo : lo + BATCH] for f in features], s // SLOTS)
-            k = np.arange(len(s))
-            for table, rows, goal, square in zip((self.by_class, self.by_slot), both, (s // SLOTS, s % SLOTS), squares, strict=True):
-                g = self.softmax(table, rows)
-                g[k, goal] -= 1
-                total = np.zeros_like(table)
-                cells = rows[:, :, None].astype(np.int64) * table.shape[1] + np.arange(table.shape[1])
-                total += np.bincount(cells.ravel(), np.broadcast_to(g, cells.shape).ravel(), table.size).reshape(table.shape)
-                square += total**2
-                table -= RATE * total / np.sqrt(square)
+            s, own = slot[lo : lo + BATCH], [f[lo : lo + BATCH] for f in features]
+            at, node, branch = self.steps(s, leaf[lo : lo + BATCH])
+            self.descend(self.by_class, self.rows(own), self.at_top, s // SLOTS, squares[0], uses and uses[0])
+            self.descend(self.by_slot, self.rows([f[at] for f in own], node), self.below[node], branch, squares[1], uses and uses[1])
+
+    def descend(self, table: np.ndarray, rows: list[np.ndarray], fixed: np.ndarray, goal: np.ndarray, square: np.ndarray, uses) -> None:
+        """One gradient step; only rows in use are touched."""
+        g, width = self.softmax(table, rows, fixed), table.shape[1]
+        g[np.arange(len(goal)), goal] -= 1
+        flat, place = g.ravel().astype(float), np.empty(len(table), np.int32)
+        for r in rows:
+            n = np.bincount(r, minlength=len(table))
+            used = np.flatnonzero(n)
+            place[used] = np.arange(len(used))
+            cells = place[r].astype(np.int64)[:, None] * width + np.arange(width)
+            total = np.bincount(cells.ravel(), flat, len(used) * width).reshape(-1, width).astype(np.float32)
+            sums = square[used] + total**2
+            square[used] = sums
+            table[used] -= RATE * total / np.sqrt(sums)
+            if uses is not None:
+                uses[used] += n[used]
+
+
+def packed(uses: np.ndarray, change: np.ndarray) -> bytes:
+    return zlib.compress(uses.astype(np.float32).tobytes() + change.astype(np.float16).tobytes(), 1)
+
+
+def unpacked(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    raw, rows = zlib.decompress(raw), CHUNK // SLOTS
+    return np.frombuffer(raw, np.float32, rows), np.frombuffer(raw, np.float16, offset=4 * rows).reshape(rows, SLOTS).astype(np.float32)
 
 
 def learn_batches(model: Model):
-    """Gradient steps over the task's texts; gives the weights' change in chunks, times the task's tokens."""
+    """Gradient steps over the task's texts; gives the change of the rows of weights in use, with their uses, in chunks."""
 
     def run(batches):
         import copy
 
-        own, seen = copy.deepcopy(model), 0
+        own = copy.copy(model)
+        own.by_class, own.by_slot = model.by_class.copy(), model.by_slot.copy()
         squares = [np.ones_like(own.by_class), np.ones_like(own.by_slot)]
+        uses = [np.zeros(len(own.by_class), np.float32), np.zeros(len(own.by_slot), np.float32)]
         for batch in batches:
             for part in slices(batch):
                 h, bounds = tokens(part)
-                own.learn(h, bounds, squares)
-                seen += len(h)
-        if seen:
-            change = np.concatenate([(own.by_class - model.by_class).ravel(), (own.by_slot - model.by_slot).ravel()])
-            parts = [zlib.compress(change[i : i + CHUNK].astype(np.float16).tobytes(), 1) for i in range(0, len(change), CHUNK)]
-            yield pa.RecordBatch.from_arrays([pa.array(range(len(parts)), pa.int32()), pa.array([seen] * len(parts), pa.int64()), pa.array(parts, pa.binary())], ["chunk", "n", "change"])
+                own.learn(h, bounds, squares, uses)
+        step, first = CHUNK // SLOTS, 0
+        for new, old, n in zip((own.by_class, own.by_slot), (model.by_class, model.by_slot), uses, strict=True):
+            for lo in range(0, len(n), step * FAN):
+                at = [i for i in range(lo, min(len(n), lo + step * FAN), step) if n[i : i + step].any()]
+                parts = [packed(n[i : i + step], new[i : i + step] - old[i : i + step]) for i in at]
+                if parts:
+                    yield pa.RecordBatch.from_arrays([pa.array([(first + i) // step for i in at], pa.int32()), pa.array(parts, pa.binary())], ["chunk", "change"])
+            first += len(n)
 
     return run
 
 
 def average(key, rows):
-    n = np.asarray(rows["n"], dtype=np.float64)
-    total = sum(w * np.frombuffer(zlib.decompress(x), np.float16).astype(np.float32) for w, x in zip(n / n.sum(), rows["change"].to_pylist(), strict=True))
-    return pa.table({"chunk": pa.array([rows["chunk"][0].as_py()], pa.int32()), "n": pa.array([int(n.sum())], pa.int64()), "change": pa.array([zlib.compress(total.astype(np.float16).tobytes(), 1)], pa.binary())})
+    n, total = np.zeros(CHUNK // SLOTS, np.float32), np.zeros((CHUNK // SLOTS, SLOTS), np.float32)
+    for x in rows["change"]:
+        uses, change = unpacked(x.as_py())
+        n += uses
+        total += uses[:, None] * change
+    return pa.table({"chunk": pa.array([rows["chunk"][0].as_py()], pa.int32()), "change": pa.array([packed(n, total / np.maximum(n, 1)[:, None])], pa.binary())})
 
 
 def train(model: Model, texts: DataFrame, rounds: int = ROUNDS) -> None:
-    kind = "chunk int, n long, change binary"
+    kind, step = "chunk int, change binary", CHUNK // SLOTS
     for turn in range(rounds):
         share = texts.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == turn).select("text")
         changes = share.mapInArrow(learn_batches(model), kind).withColumn("task", F.floor(F.spark_partition_id() / FAN))
         merged = changes.groupBy("chunk", "task").applyInArrow(average, kind).groupBy("chunk").applyInArrow(average, kind)
-        found = merged.toArrow().sort_by("chunk")["change"].to_pylist()
-        if found:
-            change = np.concatenate([np.frombuffer(zlib.decompress(x), np.float16) for x in found]).astype(np.float32)
-            cut = model.by_class.size
-            model.by_class += change[:cut].reshape(model.by_class.shape)
-            model.by_slot += change[cut:].reshape(model.by_slot.shape)
+        found = merged.toArrow()
+        for chunk, change in zip(found["chunk"].to_pylist(), found["change"].to_pylist(), strict=True):
+            at, table = chunk * step, model.by_class
+            if at >= len(table):
+                at, table = at - len(table), model.by_slot
+            table[at : at + step] += unpacked(change)[1]
 
 
 def score_batches(model: Model):
@@ -195,10 +278,9 @@ def score_batches(model: Model):
         for batch in batches:
             for part in slices(batch):
                 h, bounds = tokens(part)
-                at, known = model.find(h, model.head)
-                slot = np.where(known, model.slot[at] if len(model.slot) else 0, CLASSES * SLOTS - 1)
-                value = np.where(known, log_c[at] if len(log_c) else 0, 0.0)
-                rest = slot == CLASSES * SLOTS - 1
+                leaf = model.leaves(h)
+                known = leaf < len(model.head)
+                value = np.where(known, log_c[np.minimum(leaf, len(log_c) - 1)] if len(log_c) else 0, 0.0)
                 sums = lambda x: np.add.reduceat(x, bounds[:-1])  # noqa: E731 - each text has its end token at least
                 owner = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))[~known]
                 order = np.lexsort((h[~known], owner))
@@ -208,8 +290,8 @@ def score_batches(model: Model):
                 first = np.flatnonzero(new)
                 tail_at = pa.array(np.searchsorted(o[first], np.arange(len(bounds))).astype(np.int32))
                 columns = {
-                    "n_tokens": np.diff(bounds), "n_head": sums(known.astype(np.int64)), "n_rest": sums(rest.astype(np.int64)), "head_sum": sums(value),
-                    "rest_sum": sums(np.where(rest, value, 0.0)), "slot_sum": sums(model.log_prob(h, bounds, slot)),
+                    "n_tokens": np.diff(bounds), "n_head": sums(known.astype(np.int64)), "head_sum": sums(value),
+                    "leaf_sum": sums(model.log_prob(h, bounds, model.slot[leaf], leaf)),
                 }
                 made = {c: part.column(c) for c in ("doc_id", "k")} | {c: pa.array(x) for c, x in columns.items()}
                 made["tail"] = pa.ListArray.from_arrays(tail_at, pa.array(t[first].view(np.int64)))
@@ -240,12 +322,12 @@ def lm_scores(docs: DataFrame, is_training) -> DataFrame:
     seen = texts.where(is_training)
     counts = staged(seen.select("text").mapInArrow(count_batches, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")), "counts")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    model = Model(*head_table(counts))
+    head, most = head_table(counts)
+    rest = total["n"] - int(most.sum()) + total["v"] - len(head) + 1
+    model = Model(head, most, rest, table_bits(total["v"]))
     train(model, seen)
-    in_slots = model.slot < CLASSES * SLOTS - 1
-    rest_n, rest_v = total["n"] - int(model.counts[in_slots].sum()), total["v"] - int(in_slots.sum())
     id_type = docs.schema["doc_id"].dataType.simpleString()
-    scored = staged(texts.mapInArrow(score_batches(model), f"doc_id {id_type}, k long, n_tokens long, n_head long, n_rest long, head_sum double, rest_sum double, slot_sum double, tail array<long>, tail_n array<int>"), "scored")
+    scored = staged(texts.mapInArrow(score_batches(model), f"doc_id {id_type}, k long, n_tokens long, n_head long, head_sum double, leaf_sum double, tail array<long>, tail_n array<int>"), "scored")
     tail = scored.select("k", F.explode(F.arrays_zip("tail", "tail_n")).alias("t")).select("k", F.col("t.tail").alias("h"), F.col("t.tail_n").alias("n"))
     # Rows that are repeated share k; their tokens are counted once.
     met = tail.join(counts, "h", "left").groupBy("k", "h").agg(F.max("n").alias("n"), F.max("c").alias("c"))
@@ -254,7 +336,7 @@ def lm_scores(docs: DataFrame, is_training) -> DataFrame:
     return scored.drop("tail", "tail_n").join(rare, "k", "left").select(
         "doc_id", "n_tokens", (F.col("n_head") + F.coalesce("n_tail", F.lit(0))).alias("n_known"), F.lit(total["n"]).cast("long").alias("train_tokens"),
         (F.col("head_sum") + rare_sum - F.col("n_tokens") * F.log10(F.lit(float(total["n"] + total["v"] + 1)))).alias("base_score"),
-        (F.col("slot_sum") + F.col("rest_sum") + rare_sum - F.col("n_rest") * F.log10(F.lit(float(rest_n + rest_v + 1)))).alias("score"),
+        (F.col("leaf_sum") + rare_sum - (F.col("n_tokens") - F.col("n_head")) * F.log10(F.lit(float(rest)))).alias("score"),
     )
 
 

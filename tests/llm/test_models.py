@@ -190,6 +190,39 @@ def test_lm_probabilities_of_a_context_sum_to_one():
     assert abs(p - 1) < 1e-4
 
 
+def test_lm_every_travelling_token_has_its_own_probability():
+    r = np.random.default_rng(1)
+    for n in (3, 255, 256, 257, 5000):
+        counts = r.integers(1, 1000, n)
+        model = lm_scoring.Model(np.unique(r.integers(0, 1 << 63, n, dtype=np.uint64)), counts, 50)
+        h = np.append(model.head, np.uint64(7))
+        leaf = model.leaves(h)
+        assert leaf[-1] == n
+        got = model.log_prob(h, np.array([0, len(h)]), model.slot[leaf], leaf)
+        want = np.log10(np.append(counts + 1, 50) / (counts.sum() + n + 50))
+        assert np.abs(got - want).max() < 1e-5  # untrained, a token's probability is its smoothed share
+    assert abs((10**got).sum() - 1) < 1e-4
+
+
+def test_lm_tells_rare_words_apart_by_their_context():
+    head = np.arange(1, 2001, dtype=np.uint64) << np.uint64(40)
+    model = lm_scoring.Model(head, np.arange(2000, 0, -1))
+    left, right, alpha, beta = head[[0, 1, 1700, 1800]]  # the last two are far below the 255 most frequent
+    h, bounds = np.tile(np.array([left, alpha, right, beta]), 50), np.arange(0, 201, 2)
+    squares = [np.ones_like(model.by_class), np.ones_like(model.by_slot)]
+    for _ in range(5):
+        model.learn(h, bounds, squares)
+    seen = np.array([left, alpha, right, beta, left, beta, right, alpha])
+    leaf = model.leaves(seen)
+    p = model.log_prob(seen, np.array([0, 2, 4, 6, 8]), model.slot[leaf], leaf)[1::2]
+    assert p[:2].min() > p[2:].max() + 0.5
+
+
+def test_lm_tables_grow_with_the_vocabulary():
+    small, large = lm_scoring.table_bits(100), lm_scoring.table_bits(20000)
+    assert small == (lm_scoring.CLASS_BITS, lm_scoring.SLOT_BITS) and 1 << large[0] >= 4 * 20000 and 1 << large[1] >= 8 * 20000
+
+
 def test_lm_tail_join_is_exact_without_a_head(spark, docs, monkeypatch):
     whole = {repr(r["doc_id"]) + str(r["n_tokens"]): (r["n_known"], r["base_score"]) for r in lm_scoring.op8_lm_scoring(docs).collect()}
     monkeypatch.setattr(lm_scoring, "head_table", lambda counts, most=0: (np.zeros(0, np.uint64), np.zeros(0, np.int64)))
