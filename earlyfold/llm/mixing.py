@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WS_GAP, WS_WORD, let
+from .common import WS_WORD
 
 #: Weights by rank of the source, repeating, and the tilt of the schedule that goes with each.
 WEIGHTS, TILTS = (1, 2, 3), (-0.5, 0.0, 0.5)
@@ -60,10 +60,13 @@ def source_targets(sizes: DataFrame, weights: tuple = WEIGHTS, tilts: tuple = TI
     )
 
 
-def mixing_plan(docs: DataFrame, keep: list[str], text: str = "text", source: str = "source", weights: tuple = WEIGHTS, tilts: tuple = TILTS, max_repeats: int = 3, bucket_digits: int = BUCKET_DIGITS) -> DataFrame:
+def mixing_plan(docs: DataFrame, keep: list[str], text: str = "text", source: str = "source", weights: tuple = WEIGHTS, tilts: tuple = TILTS, max_repeats: int = 3, bucket_digits: int = BUCKET_DIGITS, whole: bool = True) -> DataFrame:
     """Adds to the columns ``keep`` of every document: size, source_size, target, taken, full_copies (whole passes),
     part (words of one more, partial pass), position of the first copy, and what ``copies_in_order`` needs.
 
+    With ``whole``, the document on which the partial pass ends is taken whole or not at all, whichever is nearer the
+    target, so taken is a multiple of size; without, its part is counted to the word, as op10's SQL does.
+
     Order within a source is the MD5 digest of the document's id and text, so reruns agree."""
     digest = F.md5(F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.coalesce(F.col(text), F.lit(""))).cast("binary"))
     own = docs.select(*keep, F.col(source).isNull().alias("no_source"), F.coalesce(F.col(source), F.lit("")).alias("source_key"), word_count(F.col(text)).alias("size"), digest.alias("mix_hash"))
@@ -84,6 +87,8 @@ def mixing_plan(docs: DataFrame, keep: list[str], text: str = "text", source: st
     goal = F.round("target").cast("long")
     passes = F.when(F.col("source_size") > 0, (goal - goal % F.col("source_size")) / F.col("source_size")).otherwise(0).cast("long")
     placed = placed.withColumn("full_copies", passes).withColumn("part", F.greatest(F.lit(0), F.least(F.col("size"), goal - F.col("full_copies") * F.col("source_size") - F.col("words_before"))).cast("long"))
+    if whole:
+        placed = placed.withColumn("part", F.when(F.col("part") * 2 >= F.col("size"), F.col("size")).otherwise(0).cast("long"))
     placed = placed.withColumn("taken", F.col("full_copies") * F.col("size") + F.col("part"))
     first = F.when(F.col("full_copies") > 0, F.col("size")).otherwise(F.col("part"))
     return placed.withColumn("position", F.when(F.col("taken") > 0, position(F.col("words_before") + first / 2)).cast("long"))
@@ -96,22 +101,16 @@ def position(words: Column) -> Column:
     return F.col("demand_1") * t + F.col("demand_2") * t * t
 
 
-def copies_in_order(plan: DataFrame, keep: list[str], text: str = "text") -> DataFrame:
-    """The mix itself: a row per copy, range-sorted by training position.  The partial pass takes the document's first
-    ``part`` words (at most one document of a source is cut); n_chars, where kept, is the copy's own length."""
-    whole = F.transform(F.sequence(F.lit(0), F.col("full_copies") - 1), lambda k: F.struct(k.cast("long").alias("k"), F.col("size").alias("words")))
-    copies = F.concat(F.when((F.col("full_copies") > 0) & (F.col("size") > 0), whole).otherwise(F.array().cast("array<struct<k:bigint,words:bigint>>")), F.when(F.col("part") > 0, F.array(F.struct(F.col("full_copies").alias("k"), F.col("part").alias("words")))).otherwise(F.array().cast("array<struct<k:bigint,words:bigint>>")))
+def copies_in_order(plan: DataFrame, keep: list[str]) -> DataFrame:
+    """The mix itself: a row per copy of a plan of whole texts, range-sorted by training position."""
+    copies = F.when(F.col("taken") > 0, F.sequence(F.lit(0).cast("long"), F.col("full_copies") - F.when(F.col("part") > 0, 0).otherwise(1)))
     rows = plan.withColumn("copy", F.explode(copies))
-    rows = rows.withColumn("copy_position", position(F.col("words_before") + F.col("copy.k") * F.col("source_size") + F.col("copy.words") / 2))
-    cut = let(F.array_remove(F.split(F.col(text), WS_GAP), ""), lambda w: F.array_join(F.slice(w, 1, F.col("copy.words").cast("int")), " "))
-    rows = rows.withColumn(text, F.when(F.col("copy.words") < F.col("size"), cut).otherwise(F.col(text)))
-    if "n_chars" in keep:
-        rows = rows.withColumn("n_chars", F.when(F.col("copy.words") < F.col("size"), F.length(text).cast("long")).otherwise(F.col("n_chars")))
-    return rows.orderBy("copy_position", "mix_hash", "copy.k").select(*keep)
+    rows = rows.withColumn("copy_position", position(F.col("words_before") + F.col("copy") * F.col("source_size") + F.col("size") / 2))
+    return rows.orderBy("copy_position", "mix_hash", "copy").select(*keep)
 
 
 def op10_curriculum_mix(docs: DataFrame) -> DataFrame:
-    plan = mixing_plan(docs, ["doc_id"])
+    plan = mixing_plan(docs, ["doc_id"], whole=False)
     return plan.select("doc_id", "size", "source_size", "target", "taken", "position", "mix_hash").orderBy("position", "mix_hash").drop("mix_hash")
 
 

@@ -84,6 +84,23 @@ def test_copies_hold_the_words_taken(docs):
     assert got == taken and out.columns == docs.columns
 
 
+def test_mix_takes_whole_texts_near_the_target(spark):
+    data = [(i, f"{i}" + "\n\nw  w" * (5 + i % 40), s, 7) for i, s in enumerate(["a"] * 70 + ["b"] * 50 + ["c"] * 30)] + [(999, "\n".join(["long"] * 3000), "c", 7)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, source string, n_chars long")
+    plan = mixing.mixing_plan(docs, docs.columns)
+    by_source = {}
+    for r in plan.collect():
+        assert r["taken"] % r["size"] == 0 and r["taken"] <= 3 * r["size"]
+        taken, target, largest = by_source.get(r["source"], (0, 0, 0))
+        by_source[r["source"]] = (taken + r["taken"], r["target"], max(largest, r["size"]))
+    assert all(abs(taken - target) <= largest / 2 + 1 for taken, target, largest in by_source.values())
+    out = mixing.copies_in_order(plan, docs.columns).collect()
+    assert {tuple(r) for r in out} <= set(data)  # line breaks and all
+    assert len(out) == sum(r["taken"] // r["size"] for r in plan.collect())
+    exact = mixing.op10_curriculum_mix(docs).collect()
+    assert any(r["taken"] % r["size"] for r in exact)  # the targets do end inside texts here
+
+
 def test_rule_order_never_changes_the_verdict(docs):
     rules = quality_rules.base_rules() | quality_rules.text_rules()
     m = quality_rules.measures(docs)
