@@ -81,8 +81,6 @@ for _p in ("two_pass", "rounds", "chain", "hybrid", "native"):
     )
     query(f"distinct_line_keys_{_p}", "SELECT DISTINCT l_orderkey, l_linenumber FROM lineitem")(
         lambda s, d, p=_p: group_query(load(s, d, "lineitem"), ["l_orderkey", "l_linenumber"], C.distinct_rows()).with_runs(n_runs=8, order_col="l_orderkey", by="hash").run(p)
-        if p not in ("two_pass", "chain")
-        else load(s, d, "lineitem").select("l_orderkey", "l_linenumber").distinct()
     )
 
 TUPLE_SQL = "SELECT l_suppkey, l_extendedprice, l_orderkey, l_linenumber, l_partkey FROM (SELECT *, row_number() OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice {o}, l_orderkey, l_linenumber, l_partkey) AS r FROM lineitem) WHERE r = 1"

@@ -114,3 +114,15 @@ def test_bucketed_runs_need_no_shuffle(spark):
     plan = group_query(spark.table("stored_runs"), ["l_suppkey"], C.sum_of("l_quantity", "q")).run()._jdf.queryExecution().executedPlan().toString()
     spark.sql("DROP TABLE stored_runs")
     assert "Exchange" not in plan
+
+
+def test_distinct_queries_run_the_program_of_their_name(spark, sf, monkeypatch):
+    from earlyfold import queries
+    from earlyfold.api import GroupQuery
+
+    asked, run = [], GroupQuery.run
+    monkeypatch.setattr(GroupQuery, "run", lambda self, program="native", **o: asked.append(program) or run(self, program, **o))
+    want = sorted(map(tuple, spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey", "l_linenumber").distinct().collect()))
+    for program in ("two_pass", "chain"):
+        assert sorted(map(tuple, queries.QUERIES[f"distinct_line_keys_{program}"](spark, sf).collect())) == want
+    assert asked == ["two_pass", "chain"]
