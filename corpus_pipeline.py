@@ -12,6 +12,9 @@ from pyspark.sql import functions as F
 from earlyfold.llm import mixing, near_dedup, piece_codec, quality_rules, toxicity
 from earlyfold.llm.common import staged, table
 
+#: Similarity, in percent, from which texts are one group in the stage of near-duplicates.
+PERCENT = 80
+
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that score under the threshold stay."""
@@ -25,10 +28,9 @@ def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates, the document of the smallest id stays.  Ids are unique in documents; if rows
-    share an id, all rows of a kept id stay."""
-    kept = near_dedup.near_duplicates(docs).where("kept").select("doc_id").distinct()
-    return docs.join(kept.withColumnRenamed("doc_id", "kept_id"), docs["doc_id"].eqNullSafe(F.col("kept_id")), "left_semi")
+    """Of each group of near-duplicates (similarity ``PERCENT`` or more) one row stays: that of the smallest doc_id, null
+    ids last.  Rows without words stay."""
+    return near_dedup.one_of_each_group(docs, PERCENT)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

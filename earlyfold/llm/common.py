@@ -38,13 +38,30 @@ def staged(df: DataFrame, what: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def remove(spark: SparkSession, folder: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def discard(df: DataFrame) -> None:
     """Deletes what ``staged`` wrote, once nothing that is still lazy reads it."""
-    spark = df.sparkSession
-    jvm = spark.sparkContext._jvm
     for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        path = jvm.org.apache.hadoop.fs.Path(name)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        remove(df.sparkSession, name)
+
+
+def stored_by(df: DataFrame, key: str, what: str) -> tuple[DataFrame, Callable[[], None]]:
+    """One row of ``df`` for each ``key``, in the shared folder, dealt to buckets by the key and sorted: later joins on
+    the key don't shuffle it.  The second value drops the table."""
+    spark = df.sparkSession
+    n, name = int(spark.conf.get("spark.sql.shuffle.partitions")), f"{what}_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}"
+    df.repartition(n, key).dropDuplicates([key]).write.option("path", path).bucketBy(n, key).sortBy(key).saveAsTable(name)
+
+    def drop() -> None:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
+        remove(spark, path)
+
+    return spark.table(name), drop
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
