@@ -16,15 +16,20 @@ from earlyfold.llm.common import staged, table
 PERCENT = 80
 
 
+def whole(docs: DataFrame, *needed: str) -> DataFrame:
+    """The rows as one column, beside the columns that a stage reads: no name of theirs can clash with the stage's own."""
+    return docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row"), *needed)
+
+
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that score under the threshold stay."""
-    scored = toxicity.toxicity_scores(docs, table(spark, sf_dir, "labels"), docs.columns)
-    return scored.where(F.col("score") < toxicity.THRESHOLD).select(*docs.columns)
+    """Documents that score under the threshold stay, all their rows and columns.  Null and empty texts score 0."""
+    scored = toxicity.toxicity_scores(whole(docs, "doc_id", "text"), table(spark, sf_dir, "labels"), ["__row"])
+    return scored.where(F.col("score") < toxicity.THRESHOLD).select("__row.*")
 
 
 def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that no rule rejects stay."""
-    return quality_rules.apply_rules(docs).where("kept").select(*docs.columns)
+    """Documents that no rule rejects stay, all their rows and columns.  Null and empty texts have too few words."""
+    return quality_rules.apply_rules(whole(docs, "text")).where("kept").select("__row.*")
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -34,8 +39,9 @@ def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mix in training order: a row per copy that it takes."""
-    return mixing.copies_in_order(mixing.mixing_plan(docs, docs.columns), docs.columns)
+    """The mix in training order: a row per copy that it takes, each the whole row.  Documents without words are never
+    taken; a null source is one of its own."""
+    return mixing.copies_in_order(mixing.mixing_plan(whole(docs, "doc_id", "text", "source"), ["__row"]), ["__row"]).select("__row.*")
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

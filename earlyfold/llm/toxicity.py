@@ -1,35 +1,46 @@
 """Toxicity of whole texts: a bidirectional gated recurrent network with attention pooling, trained in numpy.
 
-A word's input is the sum of a hashed word vector and of hashed vectors of its character n-grams (those at its start
-apart from the others).  Texts are read in overlapping windows of words; in each, a forward and a backward gated
-recurrent layer run, attention pools their states, and one logit comes out.  A text's score is that of its most toxic
-window.  Every window of every text is scored.
-
-Training sees at most ``SAMPLE`` toxic and ``SAMPLE_CLEAN`` other labelled texts and ``SAMPLE_WINDOWS`` windows of each, the documented
-bound of the sample.  Labels are of texts, so after the first pass only those windows of a toxic text count as toxic
-that the network itself finds so.  Last, the bias is moved so that the threshold lies between the classes.
+A word's input is the sum of a hashed word vector, of hashed vectors of its character n-grams (those at its start apart
+from the others), and of what a character layer makes of it: a convolution over the vectors of its bytes, pooled by
+maximum.  Texts are read in windows of words that overlap by half; in each, a forward and a backward gated recurrent
+layer run, attention pools their states, and one logit comes out.  A text's score is that of its most toxic window.
+Every window of every text is scored.
+
+Training sees at most ``SAMPLE`` toxic and ``SAMPLE_CLEAN`` other labelled texts, all windows of each; texts of more
+than ``SAMPLE_BYTES`` are no part of the sample.  That is the documented bound of the sample.  It runs in one task, so
+the driver holds the trained rows only and a lost executor repeats it with the same result.  Labels are of texts, so
+after the first pass only those windows of a toxic text count as toxic that the network itself finds so.  Last, the bias
+is moved so that the threshold lies between the classes.
 
 Edge cases: null, empty and wordless texts score 0; a table without labels of both classes gives score 0 everywhere;
-repeated rows and null ids are kept (a null id counts as not held out).
+repeated rows and null ids are kept (a null id counts as not held out); ids may be of any type; very long texts are
+scored in all their windows, and a very long word byte by byte; the score's column replaces one of the same name.
 """
 
 from __future__ import annotations
 
+import pickle
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
 from .common import remainder
 from .textkernel import ODD, Kernel, buffer_of, mix, per_text, slices
 
-WINDOW, STRIDE = 32, 24
+WINDOW, STRIDE = 32, 16
 DIM, HIDDEN = 8, 8
 WORD_BITS, CHAR_BITS = 18, 18
 GRAMS = (3, 4, 5)
-SAMPLE, SAMPLE_CLEAN, SAMPLE_WINDOWS = 2000, 4000, 32
+SAMPLE, SAMPLE_CLEAN, SAMPLE_BYTES = 2000, 4000, 1 << 16
 #: A word or n-gram seen in fewer texts of the sample (or a smaller share of them) gets no vector: it could only be learned by heart.
 LEAST_TEXTS, LEAST_SHARE = 4, 0.004
+#: The character layer: size of a byte's vector, bytes that a filter sees.
+BYTE_DIM, REACH = 6, 3
+#: It learns in smaller steps than the other layers, which word vectors lead.
+CHAR_RATE = 0.001
 THRESHOLD = 0.3
 SEPARATORS = (*range(48), *range(58, 65), *range(91, 97), *range(123, 128))
 _kernel: list[Kernel] = []
@@ -41,8 +52,8 @@ def kernel() -> Kernel:
     return _kernel[0]
 
 
-def word_features(buf: np.ndarray, hashes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Rows of the vector table for each word, one after the other, and the bounds of each word's."""
+def word_features(buf: np.ndarray, hashes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Rows of the vector table for each word, one after the other, with the bounds of each word's; and the same of bytes."""
     size = ends - starts
     at = np.cumsum(size) - size
     place = np.arange(int(size.sum())) - np.repeat(at, size)
@@ -61,7 +72,7 @@ def word_features(buf: np.ndarray, hashes: np.ndarray, starts: np.ndarray, ends:
         rows.append((total >> np.uint64(64 - CHAR_BITS)).astype(np.int32) + np.int32(1 << WORD_BITS))
     owners, rows = np.concatenate(owners), np.concatenate(rows)
     order = np.argsort(owners, kind="stable")
-    return rows[order], np.searchsorted(owners[order], np.arange(len(size) + 1))
+    return rows[order], np.searchsorted(owners[order], np.arange(len(size) + 1)), chars, np.append(at, len(chars))
 
 
 def window_starts(n_words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -90,6 +101,53 @@ class Network:
         self.p["v"] = r.normal(0, 0.3, 2 * HIDDEN).astype(np.float32)
         self.p["o"] = r.normal(0, 0.3, 2 * HIDDEN).astype(np.float32)
         self.p["c"] = np.zeros(1, np.float32)
+        self.p["bytes"] = r.normal(0, 0.3, (256, BYTE_DIM)).astype(np.float32)
+        self.p["filter"] = r.normal(0, 0.2, (REACH * BYTE_DIM, DIM)).astype(np.float32)
+
+    def spelled(self, chars: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, tuple]:
+        """The character layer: for each word the maximum of every filter over its bytes; ``at``: the words' bounds.
+        A filter reads a byte and those before it, with byte 0 in front of the word."""
+        owner_start = np.repeat(at[:-1], np.diff(at))
+        seen = np.zeros((REACH, len(chars)), np.uint8)
+        for k in range(REACH):
+            place = np.arange(len(chars)) - k
+            fits = place >= owner_start
+            seen[k, fits] = chars[place[fits]]
+        out = np.zeros((len(at) - 1, DIM), np.float32)
+        first = np.zeros((len(at) - 1, DIM), np.int64)
+        for lo in range(0, len(at) - 1, 1 << 12):
+            hi = min(lo + (1 << 12), len(at) - 1)
+            a, b = at[lo], at[hi]
+            value = sum(self.p["bytes"][seen[k, a:b]] @ self.p["filter"][k * BYTE_DIM : (k + 1) * BYTE_DIM] for k in range(REACH))
+            best = np.maximum.reduceat(value, at[lo:hi] - a, axis=0)
+            out[lo:hi] = np.tanh(best)
+            is_best = np.where(value == np.repeat(best, np.diff(at[lo : hi + 1]), axis=0), np.arange(a, b)[:, None], len(chars))
+            first[lo:hi] = np.minimum.reduceat(is_best, at[lo:hi] - a, axis=0)
+        return out, (seen, first)
+
+    def spelled_gradients(self, out: np.ndarray, trace: tuple, d_out: np.ndarray) -> dict:
+        """Gradients of the character layer: each maximum passes its slope to the bytes it was taken at."""
+        seen, first = trace
+        d = d_out * (1 - out * out)
+        g = {"bytes": np.zeros_like(self.p["bytes"]), "filter": np.zeros_like(self.p["filter"])}
+        for k in range(REACH):
+            part = slice(k * BYTE_DIM, (k + 1) * BYTE_DIM)
+            for j in range(DIM):
+                hit = seen[k, first[:, j]]
+                g["filter"][part, j] = d[:, j] @ self.p["bytes"][hit]
+                g["bytes"] += np.bincount(hit, d[:, j], 256)[:, None] * self.p["filter"][part, j]
+        return g
+
+    def packed(self) -> bytes:
+        used = np.flatnonzero(self.vectors.any(axis=1)).astype(np.int32)
+        return pickle.dumps((self.p, used, self.vectors[used]))
+
+    @classmethod
+    def unpacked(cls, raw: bytes) -> Network:
+        net = cls()
+        net.p, used, rows = pickle.loads(raw)
+        net.vectors[used] = rows
+        return net
 
     def words(self, rows: np.ndarray, bounds: np.ndarray) -> np.ndarray:
         """Input vector of each word: the sum of its rows."""
@@ -168,7 +226,14 @@ class Network:
         return g, d_inputs, logit
 
 
-def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndarray, rows: np.ndarray, bounds: np.ndarray, epochs: int = 4, batch: int = 512, least_steps: int = 320) -> Network:
+def some(chars: np.ndarray, at: np.ndarray, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of some of the words, and their bounds."""
+    n = at[words + 1] - at[words]
+    edges = np.concatenate([[0], np.cumsum(n)])
+    return chars[np.repeat(at[words] - edges[:-1], n) + np.arange(int(n.sum()))], edges
+
+
+def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndarray, rows: np.ndarray, bounds: np.ndarray, chars: np.ndarray, at: np.ndarray, epochs: int = 4, batch: int = 512, least_steps: int = 320) -> Network:
     """Windows ``index`` (into words, whose table rows are given) of ``texts`` (numbered); ``toxic``: label by text."""
     net, r = Network(), np.random.default_rng(11)
     # Windows of one clean word over and over, which junk texts hold, are added as windows that aren't toxic.
@@ -194,35 +259,37 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
     if len(label) < batch * least_steps // epochs:  # a small sample is read more often, in smaller steps
         batch = max(64, batch * epochs * len(label) // (batch * least_steps))
         epochs = max(epochs, min(20, least_steps * batch // len(label)))
-    for _ in range(epochs):
+    for turn in range(epochs):
         chosen = r.permutation(np.flatnonzero(counts))
         share = max(1e-3, label[chosen].mean())
         for lo in range(0, len(chosen), batch):
             pick = chosen[lo : lo + batch]
             words, local = np.unique(index[pick], return_inverse=True)
             local = local.reshape(len(pick), -1)
-            n = bounds[words + 1] - bounds[words]
-            flat = rows[np.repeat(bounds[words] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
-            edges = np.concatenate([[0], np.cumsum(n)])
-            inputs = net.words(flat, edges)
+            flat, edges = some(rows, bounds, words)
+            n = np.diff(edges)
+            spelled, trace = net.spelled(*some(chars, at, words))
+            inputs = net.words(flat, edges) + spelled
             g, d_inputs, _ = net.gradients(inputs, local, mask[pick], label[pick], np.where(label[pick] > 0, 0.5 / share, 0.5 / (1 - share)))
+            g |= net.spelled_gradients(spelled, trace, d_inputs)
             step += 1
             for k, x in net.p.items():
                 m[k] = 0.9 * m[k] + 0.1 * g[k]
                 s[k] = 0.999 * s[k] + 0.001 * g[k] ** 2
-                x -= 0.01 * (m[k] / (1 - 0.9**step)) / (np.sqrt(s[k] / (1 - 0.999**step)) + 1e-8)
+                x -= (CHAR_RATE if k in ("bytes", "filter") else 0.01) * (m[k] / (1 - 0.9**step)) / (np.sqrt(s[k] / (1 - 0.999**step)) + 1e-8)
             owner = np.repeat(np.arange(len(words)), n)
             table_rows, which = np.unique(flat, return_inverse=True)
             d_rows = np.stack([np.bincount(which, d_inputs[owner, k], len(table_rows)) for k in range(DIM)], axis=1)
             d_rows[~usable[table_rows]] = 0
             squares[table_rows] += (d_rows**2).mean(axis=1)
             net.vectors[table_rows] -= (0.05 * d_rows / np.sqrt(squares[table_rows])[:, None]).astype(np.float32)
-        scores = score_windows(net, net.words(rows, bounds), index, mask)
+        scores = score_windows(net, net.words(rows, bounds) + net.spelled(chars, at)[0], index, mask)
         best = np.full(len(toxic), -np.inf)
         np.maximum.at(best, texts, scores)
-        # Of a toxic text: its most toxic window, and the others that the network finds toxic.
-        counts = (label == 0) | (scores >= best[texts]) | (scores > 0)
-    good, bad = best[(toxic == 0) & np.isfinite(best)], best[(toxic == 1) & np.isfinite(best)]
+        # Of a toxic text: the windows that the network finds toxic, and in the first half of the passes its most toxic
+        # one.  A text in which nothing was found by then is no longer learned, rather than learned by heart.
+        counts = (label == 0) | (scores > 0) | ((scores >= best[texts]) & (2 * (turn + 1) < epochs))
+    good, bad = best[(toxic == 0) & np.isfinite(best)], best[(toxic == 1) & (best > 0)]
     if len(good) and len(bad):
         middle = 0.35 * np.quantile(good, 0.999) + 0.65 * np.quantile(bad, 0.02)
         net.p["c"] += np.float32(np.log(THRESHOLD / (1 - THRESHOLD)) - middle)
@@ -238,79 +305,88 @@ def score_windows(net: Network, inputs: np.ndarray, index: np.ndarray, mask: np.
 
 
 def windows_of(batch: pa.RecordBatch):
-    """Distinct words' table rows with bounds, and the windows: text, index into the words, mask."""
+    """Distinct words' table rows with bounds and bytes with bounds, and the windows: text, index into the words, mask."""
     buf, at = buffer_of(batch.column("text"))
     hashes, starts, ends = kernel().words(buf, at)
     bounds = per_text(starts, at)
     distinct, first, which = np.unique(hashes, return_index=True, return_inverse=True)
-    rows, row_bounds = word_features(buf, distinct, starts[first], ends[first])
+    rows, row_bounds, chars, char_bounds = word_features(buf, distinct, starts[first], ends[first])
     text, start = window_starts(np.diff(bounds))
     place = (bounds[text] + start)[:, None] + np.arange(WINDOW)
     mask = place < bounds[text + 1][:, None]
     index = which.astype(np.int32)[np.minimum(place, max(0, len(which) - 1))] if len(which) else place.astype(np.int32)
-    return rows, row_bounds, text, np.where(mask, index, 0), mask
+    return (rows, row_bounds, chars, char_bounds), text, np.where(mask, index, 0), mask
+
+
+def input_vectors(net: Network, words: tuple) -> np.ndarray:
+    rows, row_bounds, chars, char_bounds = words
+    return net.words(rows, row_bounds) + net.spelled(chars, char_bounds)[0]
 
 
 def sample_batches(batches):
-    """Windows of sampled texts for training: (doc, label, words' hashes and bytes)."""
+    """Windows of sampled texts for training: (doc, label, the window's words)."""
     for batch in batches:
         for part in slices(batch):
             buf, at = buffer_of(part.column("text"))
             _, starts, ends = kernel().words(buf, at)
             bounds = per_text(starts, at)
             text, start = window_starts(np.diff(bounds))
-            out = {"doc": [], "toxic": [], "words": []}
-            docs, toxic = part.column("doc_id").to_pylist(), part.column("toxic").to_pylist()
-            for i in range(part.num_rows):
-                mine = np.flatnonzero(text == i)
-                if len(mine) > SAMPLE_WINDOWS:
-                    mine = mine[np.argsort(mix(mine.astype(np.uint64) + np.uint64(1)))[:SAMPLE_WINDOWS]]
-                for w in np.sort(mine):
-                    a, b = bounds[i] + start[w], min(bounds[i] + start[w] + WINDOW, bounds[i + 1])
-                    out["doc"].append(docs[i])
-                    out["toxic"].append(toxic[i])
-                    out["words"].append(b" ".join(buf[s:e].tobytes() for s, e in zip(starts[a:b], ends[a:b], strict=True)).decode("utf-8", "replace"))
-            yield pa.RecordBatch.from_arrays([pa.array(out["doc"], pa.int64()), pa.array(out["toxic"], pa.int32()), pa.array(out["words"], pa.string())], ["doc", "toxic", "words"])
-
-
-def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, sample_clean: int = SAMPLE_CLEAN) -> Network | None:
+            first = bounds[text] + start
+            last = np.minimum(first + WINDOW, bounds[text + 1])
+            words = [b" ".join(buf[s:e].tobytes() for s, e in zip(starts[a:b], ends[a:b], strict=True)).decode("utf-8", "replace") for a, b in zip(first, last, strict=True)]
+            yield pa.RecordBatch.from_arrays([part.column("doc").take(pa.array(text)), part.column("toxic").take(pa.array(text)), pa.array(words, pa.string())], ["doc", "toxic", "words"])
+
+
+def train_batches(batches):
+    """All sampled windows meet here, in one task; gives the trained network, or nothing where a class is missing."""
+    found = list(batches)
+    rows = pa.Table.from_batches(found).sort_by([("doc", "ascending"), ("words", "ascending")]) if found else None
+    if rows is not None and rows.num_rows:
+        docs_seen, text = np.unique(rows["doc"].to_numpy().astype(str), return_inverse=True)
+        toxic = np.zeros(len(docs_seen), np.int64)
+        toxic[text] = np.asarray(rows["toxic"])
+        if len(set(toxic.tolist())) == 2:
+            # Each window is one row of words here, so its words are windows_of's single window.
+            words, window, index, mask = windows_of(pa.RecordBatch.from_arrays([rows["words"].combine_chunks()], ["text"]))
+            yield pa.RecordBatch.from_arrays([pa.array([train(text[window], toxic, index, mask, *words).packed()], pa.binary())], ["network"])
+
+
+def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, sample_clean: int = SAMPLE_CLEAN) -> bytes | None:
     """Trains on at most ``sample`` toxic and ``sample_clean`` other texts whose crc32 remainder isn't 2, those of the least id hashes."""
-    known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).where(remainder(F.col("doc_id"), 4) != 2).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
-    least = F.xxhash64("doc_id")
-    ids = known.where("toxic = 1").orderBy(least, "doc_id").limit(sample).union(known.where("toxic = 0").orderBy(least, "doc_id").limit(sample_clean))
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(ids.withColumn("doc_id", F.col("doc_id").cast("long"))), "doc_id")
-    rows = texts.mapInArrow(sample_batches, "doc long, toxic int, words string").toArrow().sort_by([("doc", "ascending"), ("words", "ascending")])
-    docs_seen, text = np.unique(np.asarray(rows["doc"]), return_inverse=True)
-    toxic = np.zeros(len(docs_seen), np.int64)
-    toxic[text] = np.asarray(rows["toxic"])
-    if len(set(toxic.tolist())) < 2:
-        return None
-    # Each window is one row of words here, so its words are windows_of's single window.
-    table_rows, row_bounds, window, index, mask = windows_of(pa.RecordBatch.from_arrays([rows["words"].combine_chunks()], ["text"]))
-    return train(text[window], toxic, index, mask, table_rows, row_bounds)
-
-
-def score_batches(net: Network | None):
+    known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).where(remainder(F.col("doc_id"), 4) != 2).groupBy(F.col("doc_id").cast("string").alias("doc")).agg(F.max("toxic").cast("int").alias("toxic"))
+    least = F.xxhash64("doc")
+    ids = known.where("toxic = 1").orderBy(least, "doc").limit(sample).union(known.where("toxic = 0").orderBy(least, "doc").limit(sample_clean))
+    short = docs.where(F.octet_length("text") <= SAMPLE_BYTES).select(F.col("doc_id").cast("string").alias("doc"), "text")
+    windows = short.join(F.broadcast(ids), "doc").mapInArrow(sample_batches, "doc string, toxic int, words string")
+    found = windows.repartition(1).mapInArrow(train_batches, "network binary").collect()
+    return bytes(found[0]["network"]) if found else None
+
+
+def score_batches(raw: bytes | None):
     def run(batches):
+        net = None if raw is None else Network.unpacked(raw)
         for batch in batches:
             for part in slices(batch):
                 best = np.full(part.num_rows, -np.inf)
                 if net is not None:
-                    rows, row_bounds, text, index, mask = windows_of(part)
+                    words, text, index, mask = windows_of(part)
                     if len(text):
-                        np.maximum.at(best, text, score_windows(net, net.words(rows, row_bounds), index, mask))
+                        np.maximum.at(best, text, score_windows(net, input_vectors(net, words), index, mask))
                 score = np.where(np.isfinite(best), sigmoid(np.clip(best, -60, 60)), 0.0)
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in part.schema.names), pa.array(score)], [*part.schema.names, "score"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in part.schema.names[:-1]), pa.array(score)], [*part.schema.names[:-1], "score"])
 
     return run
 
 
 def toxicity_scores(docs: DataFrame, labels: DataFrame, keep: list[str]) -> DataFrame:
-    """Columns ``keep`` of ``docs`` and score; the network travels with the tasks (its size is fixed by the tables)."""
-    net = fit(docs, labels)
-    columns = docs.select(*dict.fromkeys([*keep, "text"]))
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in columns.schema)
-    return columns.mapInArrow(score_batches(net), f"{fields}, score double")
+    """Columns ``keep`` of ``docs`` and score; the trained rows travel with the tasks (their number is bounded by the sample)."""
+    raw = fit(docs, labels)
+    kept = [c for c in keep if c.lower() != "score"]
+    columns = docs.select(*kept, F.col("text").alias("text"))
+    # The text that is scored comes last, whatever is kept beside it, and is not returned.
+    names = [f"c{i}" for i in range(len(kept))]
+    scored = columns.toDF(*names, "text").mapInArrow(score_batches(raw), StructType([*(StructField(n, docs.schema[c].dataType) for n, c in zip(names, kept, strict=True)), StructField("score", DoubleType())]))
+    return scored.toDF(*kept, "score")
 
 
 def op3_toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
