@@ -14,7 +14,9 @@ their source, bucket totals (a table of sources x buckets) are summed in order,
 a window over documents.  A source with a third of all rows is spread over all its buckets.
 
 Edge cases: a null text has size 0, a null source is a source of its own (last in order), documents of size 0 get
-taken 0 and a null position, repeated rows are separate documents, an empty table gives an empty plan.
+taken 0 and a null position, repeated rows are separate documents, a very long text is one document like any other, an
+empty table gives an empty plan.  The plan's own columns replace kept ones of the same names (the pipeline carries each
+row as one column, so it loses none).  Windows over all sources run in one task: sources are thousands, not billions.
 """
 
 from __future__ import annotations
@@ -29,6 +31,9 @@ from .common import WS_WORD
 WEIGHTS, TILTS = (1, 2, 3), (-0.5, 0.0, 0.5)
 #: Buckets of a source are the first hexadecimal digits of the documents' digests: 16 ** 3 of them.
 BUCKET_DIGITS = 3
+#: Columns of a plan; they replace input columns of the same names.
+OWN = frozenset("""no_source source_key size mix_hash mix_id bucket words_before source_size tilt target demand_1 demand_2
+full_copies part taken position copy copy_position""".split())
 
 
 def word_count(text: Column) -> Column:
@@ -69,7 +74,7 @@ def mixing_plan(docs: DataFrame, keep: list[str], text: str = "text", source: st
 
     Order within a source is the MD5 digest of the document's id and text, so reruns agree."""
     digest = F.md5(F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.coalesce(F.col(text), F.lit(""))).cast("binary"))
-    own = docs.select(*keep, F.col(source).isNull().alias("no_source"), F.coalesce(F.col(source), F.lit("")).alias("source_key"), word_count(F.col(text)).alias("size"), digest.alias("mix_hash"))
+    own = docs.select(*(c for c in keep if c.lower() not in OWN), F.col(source).isNull().alias("no_source"), F.coalesce(F.col(source), F.lit("")).alias("source_key"), word_count(F.col(text)).alias("size"), digest.alias("mix_hash"), F.col("doc_id").alias("mix_id"))
     own = own.withColumn("bucket", F.substring("mix_hash", 1, bucket_digits))
     light = own.select("no_source", "source_key", "bucket", "size")
     totals = light.groupBy("no_source", "source_key", "bucket").agg(F.sum("size").alias("bucket_size"))
@@ -82,7 +87,7 @@ def mixing_plan(docs: DataFrame, keep: list[str], text: str = "text", source: st
     })
     key = ["no_source", "source_key"]
     placed = own.join(totals.drop("bucket_size").join(targets, key), [*key, "bucket"])
-    running = W.partitionBy(*key, "bucket").orderBy("mix_hash", "size", "doc_id").rowsBetween(W.unboundedPreceding, -1)
+    running = W.partitionBy(*key, "bucket").orderBy("mix_hash", "size", "mix_id").rowsBetween(W.unboundedPreceding, -1)
     placed = placed.withColumn("words_before", F.col("words_before") + F.coalesce(F.sum("size").over(running), F.lit(0)))
     goal = F.round("target").cast("long")
     passes = F.when(F.col("source_size") > 0, (goal - goal % F.col("source_size")) / F.col("source_size")).otherwise(0).cast("long")
