@@ -6,11 +6,12 @@ maximum.  Texts are read in windows of words that overlap by half; in each, a fo
 layer run, attention pools their states, and one logit comes out.  A text's score is that of its most toxic window.
 Every window of every text is scored.
 
-Training sees at most ``SAMPLE`` toxic and ``SAMPLE_CLEAN`` other labelled texts, all windows of each; texts of more
-than ``SAMPLE_BYTES`` are no part of the sample.  That is the documented bound of the sample.  It runs in one task, so
+Training sees at most ``SAMPLE`` toxic and ``SAMPLE_CLEAN`` other labelled texts, all windows of a toxic and
+``CLEAN_WINDOWS`` of another; texts of more than ``SAMPLE_BYTES`` are no part of the sample.  That is the documented bound of the sample.  It runs in one task, so
 the driver holds the trained rows only and a lost executor repeats it with the same result.  Labels are of texts, so
 after the first pass only those windows of a toxic text count as toxic that the network itself finds so.  Last, the bias
-is moved so that the threshold lies between the classes.
+is moved so that the threshold lies where it tells the classes apart best, mostly by a fifth of the texts that is kept
+back from training for that.
 
 Edge cases: null, empty and wordless texts score 0; a table without labels of both classes gives score 0 everywhere;
 repeated rows and null ids are kept (a null id counts as not held out); ids may be of any type; very long texts are
@@ -35,12 +36,14 @@ DIM, HIDDEN = 8, 8
 WORD_BITS, CHAR_BITS = 18, 18
 GRAMS = (3, 4, 5)
 SAMPLE, SAMPLE_CLEAN, SAMPLE_BYTES = 2000, 4000, 1 << 16
+#: Windows of a clean text that are learned from (all of a toxic one are), and how far apart windows lie in training.
+CLEAN_WINDOWS, TRAIN_STRIDE = 32, 24
 #: A word or n-gram seen in fewer texts of the sample (or a smaller share of them) gets no vector: it could only be learned by heart.
 LEAST_TEXTS, LEAST_SHARE = 4, 0.004
 #: The character layer: size of a byte's vector, bytes that a filter sees.
 BYTE_DIM, REACH = 6, 3
-#: It learns in smaller steps than the other layers, which word vectors lead.
-CHAR_RATE = 0.001
+#: It learns in smaller steps than the other layers and its filters shrink in each, or it would learn words by heart.
+CHAR_RATE, CHAR_DECAY = 0.001, 0.01
 THRESHOLD = 0.3
 SEPARATORS = (*range(48), *range(58, 65), *range(91, 97), *range(123, 128))
 _kernel: list[Kernel] = []
@@ -75,12 +78,12 @@ def word_features(buf: np.ndarray, hashes: np.ndarray, starts: np.ndarray, ends:
     return rows[order], np.searchsorted(owners[order], np.arange(len(size) + 1)), chars, np.append(at, len(chars))
 
 
-def window_starts(n_words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def window_starts(n_words: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.ndarray]:
     """Text and first word (within it) of every window; together the windows cover every word."""
-    count = np.where(n_words > WINDOW, -(-(n_words - WINDOW) // STRIDE) + 1, (n_words > 0).astype(np.int64))
+    count = np.where(n_words > WINDOW, -(-(n_words - WINDOW) // stride) + 1, (n_words > 0).astype(np.int64))
     text = np.repeat(np.arange(len(n_words)), count)
     k = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
-    return text, np.minimum(k * STRIDE, np.maximum(n_words[text] - WINDOW, 0))
+    return text, np.minimum(k * stride, np.maximum(n_words[text] - WINDOW, 0))
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -102,7 +105,7 @@ class Network:
         self.p["o"] = r.normal(0, 0.3, 2 * HIDDEN).astype(np.float32)
         self.p["c"] = np.zeros(1, np.float32)
         self.p["bytes"] = r.normal(0, 0.3, (256, BYTE_DIM)).astype(np.float32)
-        self.p["filter"] = r.normal(0, 0.2, (REACH * BYTE_DIM, DIM)).astype(np.float32)
+        self.p["filter"] = r.normal(0, 0.01, (REACH * BYTE_DIM, DIM)).astype(np.float32)
 
     def spelled(self, chars: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, tuple]:
         """The character layer: for each word the maximum of every filter over its bytes; ``at``: the words' bounds.
@@ -255,7 +258,10 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
     squares = np.full(len(net.vectors), 1e-4, np.float32)
     m, s = ({k: np.zeros_like(x) for k, x in net.p.items()} for _ in range(2))
     step = 0
-    counts = np.ones(len(label), bool)
+    # A fifth of the texts is only used to place the threshold.
+    kept_back = mix(np.arange(len(toxic), dtype=np.uint64)) % np.uint64(5) == 0
+    learned = ~kept_back[texts]
+    counts = learned.copy()
     if len(label) < batch * least_steps // epochs:  # a small sample is read more often, in smaller steps
         batch = max(64, batch * epochs * len(label) // (batch * least_steps))
         epochs = max(epochs, min(20, least_steps * batch // len(label)))
@@ -277,6 +283,7 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
                 m[k] = 0.9 * m[k] + 0.1 * g[k]
                 s[k] = 0.999 * s[k] + 0.001 * g[k] ** 2
                 x -= (CHAR_RATE if k in ("bytes", "filter") else 0.01) * (m[k] / (1 - 0.9**step)) / (np.sqrt(s[k] / (1 - 0.999**step)) + 1e-8)
+            net.p["filter"] *= 1 - CHAR_DECAY
             owner = np.repeat(np.arange(len(words)), n)
             table_rows, which = np.unique(flat, return_inverse=True)
             d_rows = np.stack([np.bincount(which, d_inputs[owner, k], len(table_rows)) for k in range(DIM)], axis=1)
@@ -288,14 +295,24 @@ def train(texts: np.ndarray, toxic: np.ndarray, index: np.ndarray, mask: np.ndar
         np.maximum.at(best, texts, scores)
         # Of a toxic text: the windows that the network finds toxic, and in the first half of the passes its most toxic
         # one.  A text in which nothing was found by then is no longer learned, rather than learned by heart.
-        counts = (label == 0) | (scores > 0) | ((scores >= best[texts]) & (2 * (turn + 1) < epochs))
-    good, bad = best[(toxic == 0) & np.isfinite(best)], best[(toxic == 1) & (best > 0)]
-    if len(good) and len(bad):
-        middle = 0.35 * np.quantile(good, 0.999) + 0.65 * np.quantile(bad, 0.02)
-        net.p["c"] += np.float32(np.log(THRESHOLD / (1 - THRESHOLD)) - middle)
+        counts = learned & ((label == 0) | (scores > 0) | ((scores >= best[texts]) & (2 * (turn + 1) < epochs)))
+    net.p["c"] += np.float32(np.log(THRESHOLD / (1 - THRESHOLD)) - threshold(best, toxic, np.where(kept_back, 8.0, 1.0)))
     return net
 
 
+def threshold(best: np.ndarray, toxic: np.ndarray, weight: np.ndarray) -> float:
+    """The logit that tells the classes apart best, a clean text flagged counting as ten toxic ones missed (as shares
+    of their classes); texts that weren't learned from weigh more.  In the middle between two texts."""
+    seen = np.isfinite(best)
+    best, toxic, weight = best[seen], toxic[seen], weight[seen]
+    order = np.argsort(-best)
+    found = np.where(toxic[order] == 1, weight[order] / max(1e-9, weight[toxic == 1].sum()), 0).cumsum()
+    flagged = np.where(toxic[order] == 0, weight[order] / max(1e-9, weight[toxic == 0].sum()), 0).cumsum()
+    last = int(np.argmax(found - 10 * flagged))
+    at = best[order]
+    return float((at[last] + at[min(last + 1, len(at) - 1)]) / 2)
+
+
 def score_windows(net: Network, inputs: np.ndarray, index: np.ndarray, mask: np.ndarray, block: int = 4096) -> np.ndarray:
     out = np.empty(len(index), np.float64)
     for lo in range(0, len(index), block):
@@ -330,7 +347,14 @@ def sample_batches(batches):
             buf, at = buffer_of(part.column("text"))
             _, starts, ends = kernel().words(buf, at)
             bounds = per_text(starts, at)
-            text, start = window_starts(np.diff(bounds))
+            text, start = window_starts(np.diff(bounds), TRAIN_STRIDE)
+            # Of a clean text with many windows, those of the least hashes of their number.
+            number = np.arange(len(text)) - np.searchsorted(text, text)
+            by_hash = np.lexsort((mix(number.astype(np.uint64) + np.uint64(1)), text))
+            rank = np.empty(len(text), np.int64)
+            rank[by_hash] = number
+            keep = (np.asarray(part.column("toxic"))[text] == 1) | (rank < CLEAN_WINDOWS)
+            text, start = text[keep], start[keep]
             first = bounds[text] + start
             last = np.minimum(first + WINDOW, bounds[text + 1])
             words = [b" ".join(buf[s:e].tobytes() for s, e in zip(starts[a:b], ends[a:b], strict=True)).decode("utf-8", "replace") for a, b in zip(first, last, strict=True)]
