@@ -8,17 +8,19 @@ Model: the travelling tokens, and one leaf for the rest, are the leaves of a tre
 least weight are merged until 256 items are left, which form 16 classes of 16 slots.  The probability of a token is the
 product of a softmax at every node of its path, so each travelling token has its own probability in its context.  A
 softmax has the logarithm of the branch's smoothed count as its fixed part and learns hashed features of the history
-(the last word, the one before, both together, the third last, and a bias); untrained, it gives the base score.  A
+(the last word; the one before, which skips the last; both together); untrained, it gives the base score.  A
 token of the rest leaf has its smoothed share of the rest's counts on top, so the probabilities of all tokens, one
 unseen token among them, sum to one.
 
 Training: in each of ``ROUNDS`` rounds the tasks start from the same weights, run minibatch gradient steps over their
 share of the training texts (each text in one round) and give back the change of their weights; the changes of a row of
-weights are averaged over the tasks that used the row, by uses, in two levels.  The tables of weights grow with the
+weights are averaged over the tasks that used the row, by uses, in two levels.  So scores depend a little on how the
+table is split into tasks.  The tables of weights grow with the
 number of distinct training tokens up to ``CLASS_BITS_MOST`` and ``SLOT_BITS_MOST``.
 
 Edge cases: a null text is empty, and the empty text is its end token alone; repeated rows are scored each; null ids
-count as training rows that are not held out; an empty table gives an empty result.
+count as training rows that are not held out; very long texts are read in slices of a batch, each whole; other columns,
+whatever their names, are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -150,12 +152,12 @@ class Model:
         """Hashes of the history's features for every token."""
         place = np.arange(len(h)) - np.repeat(bounds[:-1], np.diff(bounds))
         back = []
-        for k in (1, 2, 3):
+        for k in (1, 2):
             past = np.full(len(h), START, np.uint64)
             past[k:] = np.where(place[k:] >= k, h[:-k], START)
             back.append(past)
-        one, two, three = back
-        return [mix(one + np.uint64(1)), mix(two + np.uint64(2)), mix(one * np.uint64(3) + mix(two)), mix(three + np.uint64(4)), np.full(len(h), 0x1234567, np.uint64)]
+        one, two = back
+        return [mix(one + np.uint64(1)), mix(two + np.uint64(2)), mix(one * np.uint64(3) + mix(two))]
 
     def rows(self, features: list[np.ndarray], node: np.ndarray | None = None) -> list[np.ndarray]:
         """Rows of the features in the table of classes, or in that of the nodes below them."""
