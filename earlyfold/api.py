@@ -13,7 +13,7 @@ from .operators.runs import count_runs, split_into_runs
 from .plans import cost, rewrite
 from .plans.ir import Relation
 
-PROGRAMS = ("auto", "native", "two_pass", "rounds", "chain", "hybrid", "separate")
+PROGRAMS = ("auto", "native", "two_pass", "rounds", "unfused", "chain", "hybrid", "separate")
 
 
 @dataclass(frozen=True)
@@ -41,7 +41,7 @@ class GroupQuery:
 
     def explain_rewrite(self) -> str:
         end, steps = self.derivation()
-        return "\n".join([f"{s.rule}:\n  {s.before}\n  -> {s.after}" for s in steps] + [f"form: {rewrite.form(end)}"])
+        return "\n".join([f"{s.rule}{f' ({s.guard})' if s.guard else ''}:\n  {s.before}\n  -> {s.after}" for s in steps] + [f"form: {rewrite.form(end)}"])
 
     def statistics(self) -> dict:
         """Rows, approximate groups and runs: one small job."""
@@ -67,10 +67,10 @@ class GroupQuery:
             raise ValueError(f"{program} is none of {PROGRAMS}")
         if program not in ("two_pass", "native", "separate") and rewrite.form(self.derivation()[0]) != "fused":
             raise ValueError("the query's combiners don't allow a merging program")
-        if program in ("rounds", "chain"):
+        if program in ("rounds", "unfused", "chain"):
             split = split_into_runs(self.df, **(self.runs or {"by": "partition"}))
-            if program == "rounds":
-                out = physical.rounds(split, keys, combiners, options.pop("n_runs", None) or count_runs(split), **options)
+            if program != "chain":
+                out = getattr(physical, program)(split, keys, combiners, options.pop("n_runs", None) or count_runs(split), **options)
             else:
                 out = physical.chain(split, keys, combiners)
         elif program == "separate":
@@ -86,7 +86,7 @@ class GroupQuery:
         fine = physical.fold(physical.lift(self.df, list(self.keys), self.combiners), list(self.keys), self.combiners)
         states = [s.name for s in physical.states_of(self.combiners)]
         up = fine.select(*(c.alias(k) for k, c in keys.items()), *states)
-        return physical.finish(physical.fold(up, list(keys), self.combiners), list(keys), self.combiners)
+        return physical.finish(physical.fold(up, list(keys), self.combiners, again=True), list(keys), self.combiners)
 
 
 def group_query(df: DataFrame, keys: list[str], *combiners: Combiner) -> GroupQuery:

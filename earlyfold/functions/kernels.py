@@ -49,7 +49,10 @@ def each(step: Callable[[Column], Column], run: Column) -> Column:
 
 
 def pair_fold(step: Step, run: Column, size: int) -> Column:
-    """Divide and conquer over an array of ``size`` elements: the plan is the computation tree."""
+    """Divide and conquer over an array of ``size`` elements: the plan is the computation tree.  Of no elements the
+    result is NULL, of one the element."""
+    if size == 0:
+        return F.get(run, 0)
 
     def fold(lo: int, n: int) -> Column:
         if n == 1:
@@ -87,14 +90,28 @@ def merge_then_collapse(left: Column, right: Column, step: Step, kind: str) -> C
     return collapse_run(merge_runs(left, right), step, kind)
 
 
-def merge_collapse(left: Column, right: Column, step: Step) -> Column:
-    """One pass over two collapsed runs: equal keys meet once and both elements are consumed.
-
-    Written as set operations on keys: elements whose key is on one side only pass; of keys on both, the left element
-    is combined with the right one.  Each input must have unique keys."""
-    has = lambda run, x: F.exists(run, lambda y: key_eq(x, y))
-    both = F.transform(F.filter(left, lambda x: has(right, x)), lambda x: step(x, F.get(F.filter(right, lambda y: key_eq(x, y)), 0)))
-    return F.array_sort(F.concat(both, F.filter(left, lambda x: ~has(right, x)), F.filter(right, lambda y: ~has(left, y))))
+def merge_collapse(left: Column, right: Column, step: Step, kind: str, keep_left: bool = False) -> Column:
+    """One pass over two collapsed runs, without a merged list in between: a loop of as many turns as both have
+    elements.  Its state is a cursor in each run and the output; a turn emits the smaller head, or the combination of
+    two equal heads and moves both cursors on.  ``kind``: the array's type.
+
+    ``keep_left`` is the published recursive form taken literally: on equal keys it drops only the right head, so the
+    left one is met again."""
+    start = F.struct(F.lit(0).alias("i"), F.lit(0).alias("j"), F.array().cast(kind).alias("out"))
+
+    def turn(state: Column, _: Column) -> Column:
+        x, y = F.get(left, state["i"]), F.get(right, state["j"])
+        no_x, no_y = state["i"] >= F.size(left), state["j"] >= F.size(right)
+        same = ~no_x & ~no_y & key_eq(x, y)
+        take_x = no_y | (~no_x & key_gt(y, x))
+        some = F.when(same, step(x, y)).when(take_x, x).otherwise(y)
+        i = state["i"] + F.when(same, 0 if keep_left else 1).when(take_x, 1).otherwise(0)
+        j = state["j"] + F.when(same, 1).when(take_x, 0).otherwise(1)
+        done = no_x & no_y
+        return F.struct(F.when(done, state["i"]).otherwise(i).alias("i"), F.when(done, state["j"]).otherwise(j).alias("j"), F.when(done, state["out"]).otherwise(F.concat(state["out"], F.array(some))).cast(kind).alias("out"))
+
+    turns = F.concat(F.transform(left, lambda x: F.lit(0)), F.transform(right, lambda x: F.lit(0)))
+    return F.aggregate(turns, start, turn)["out"]
 
 
 def add(x: Column, y: Column) -> Column:

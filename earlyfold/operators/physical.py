@@ -6,6 +6,7 @@ All take lifted states (``combiners``) and give the same rows.
 * ``native``: one group-by; Spark's partial aggregation is the chain inside a task.
 * ``rounds``: collapse every run, then merge neighbouring runs, ``fan_in`` at a time, until one is left.  With the
   ``colocated`` layout all rounds run in one stage after one shuffle of collapsed rows.
+* ``unfused``: the same tree of runs, but each round first writes the merged run as a list, then scans it to collapse.
 * ``chain``: collapse every run, then fold them into an accumulator in run order, as a running window per key.
 * ``hybrid``: fold inside a salted slice of each key, then across slices; a hot key is spread over the slices.
 """
@@ -32,9 +33,9 @@ def lift(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...], *more:
     return df.select(*keys, *more, *(s.lift().alias(s.name) for s in states_of(combiners)))
 
 
-def fold(df: DataFrame, by: list[str], combiners: tuple[Combiner, ...]) -> DataFrame:
-    """Rows that agree on ``by`` become one, their states merged."""
-    merged = [s.merge(F.col(s.name)).alias(s.name) for s in states_of(combiners)]
+def fold(df: DataFrame, by: list[str], combiners: tuple[Combiner, ...], again: bool = False) -> DataFrame:
+    """Rows that agree on ``by`` become one, their states merged; ``again``: the rows were folded before."""
+    merged = [((again and s.again) or s.merge)(F.col(s.name)).alias(s.name) for s in states_of(combiners)]
     return df.groupBy(*by).agg(*merged) if merged else df.select(*by).distinct()
 
 
@@ -57,10 +58,7 @@ def two_pass(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...]) ->
     lifted = lift(df, keys, combiners)
     if not keys:
         return finish(fold(lifted, keys, combiners), keys, combiners)
-    run = W.partitionBy(*keys).orderBy(*keys)
-    along = run.rowsBetween(W.unboundedPreceding, 0)
-    scanned = lifted.select(*keys, *(s.merge(F.col(s.name)).over(along).alias(s.name) for s in states_of(combiners)), F.lead(F.lit(True)).over(run).isNull().alias("last"))
-    return finish(scanned.where("last").drop("last"), keys, combiners)
+    return finish(_scan(lifted, keys, combiners), keys, combiners)
 
 
 def leaf_collapse(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...]) -> DataFrame:
@@ -68,33 +66,55 @@ def leaf_collapse(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...
     return fold(lift(df, keys, combiners, RUN), [*keys, RUN], combiners)
 
 
+def _parent(fan_in: int) -> Column:
+    """The run that takes a run up; runs below zero move towards -1 and the null run stays, each a run of its own until
+    the last step."""
+    return F.floor(F.col(RUN) / fan_in).cast("long").alias(RUN)
+
+
 def rounds(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...], n_runs: int, fan_in: int = 2, layout: str = "colocated") -> DataFrame:
     _needs_laws(combiners)
     level = leaf_collapse(df, keys, combiners)
     if layout == "colocated" and keys:
         level = level.repartition(*keys)
     for _ in range(math.ceil(math.log(max(n_runs, 1), fan_in) - 1e-9) if n_runs > 1 else 0):
-        level = fold(level.withColumn(RUN, F.floor(F.col(RUN) / fan_in).cast("long")), [*keys, RUN], combiners)
-    return finish(level.drop(RUN) if n_runs > 1 else fold(level, keys, combiners), keys, combiners)
+        level = fold(level.select(*keys, _parent(fan_in), *(s.name for s in states_of(combiners))), [*keys, RUN], combiners, again=True)
+    # Run ids below zero, null or beyond n_runs are left apart by the rounds; the last fold takes them in.
+    return finish(fold(level, keys, combiners, again=True), keys, combiners)
+
+
+def unfused(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...], n_runs: int, fan_in: int = 2) -> DataFrame:
+    """Baseline: rounds without fusion.  A merged run exists as a sorted list of its inputs' tuples before a second loop,
+    a running fold over neighbours, collapses it."""
+    _needs_laws(combiners)
+    level = leaf_collapse(df, keys, combiners)
+    for _ in range(math.ceil(math.log(max(n_runs, 1), fan_in) - 1e-9) if n_runs > 1 else 0):
+        level = _scan(level.select(*keys, _parent(fan_in), *(s.name for s in states_of(combiners))), [*keys, RUN], combiners, again=True)
+    return finish(fold(level, keys, combiners, again=True), keys, combiners)
+
+
+def _scan(df: DataFrame, by: list[str], combiners: tuple[Combiner, ...], order: str | None = None, again: bool = False) -> DataFrame:
+    """A sorted run's neighbours with equal ``by`` become one: each adds to the accumulator, the last one holds it."""
+    run = W.partitionBy(*by).orderBy(order or by[-1])
+    along = run.rowsBetween(W.unboundedPreceding, 0)
+    scanned = df.select(*by, *(((again and s.again) or s.merge)(F.col(s.name)).over(along).alias(s.name) for s in states_of(combiners)), F.lead(F.lit(True)).over(run).isNull().alias("last"))
+    return scanned.where("last").drop("last")
 
 
 def chain(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...]) -> DataFrame:
     _needs_laws(combiners)
     leaf = leaf_collapse(df, keys, combiners)
-    order = W.partitionBy(*keys).orderBy(RUN)
-    acc = order.rowsBetween(W.unboundedPreceding, 0)
-    folded = leaf.select(*keys, *(s.merge(F.col(s.name)).over(acc).alias(s.name) for s in states_of(combiners)), F.lead(RUN).over(order).isNull().alias("last"))
-    return finish(folded.where("last").drop("last"), keys, combiners)
+    if not keys:
+        return finish(fold(leaf, keys, combiners, again=True), keys, combiners)
+    return finish(_scan(leaf, keys, combiners, RUN, again=True), keys, combiners)
 
 
 def hybrid(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...], slices: int = 16, salt: Column | None = None) -> DataFrame:
     _needs_laws(combiners)
-    lifted = df.select(*keys, (salt if salt is not None else F.pmod(F.xxhash64(*[F.col(c) for c in df.columns if not _unhashable(df, c)]), F.lit(slices))).alias("__slice"), *(s.lift().alias(s.name) for s in states_of(combiners)))
-    return finish(fold(fold(lifted, [*keys, "__slice"], combiners), keys, combiners), keys, combiners)
-
-
-def _unhashable(df: DataFrame, column: str) -> bool:
-    return "map<" in df.schema[column].dataType.simpleString()
+    # By default rows are dealt round by task and place, so equal rows spread too and no further column is read.
+    dealt = salt if salt is not None else F.pmod(F.monotonically_increasing_id() + F.spark_partition_id(), F.lit(slices))
+    lifted = df.select(*keys, *(s.lift().alias(s.name) for s in states_of(combiners)), dealt.alias("__slice"))
+    return finish(fold(fold(lifted, [*keys, "__slice"], combiners), keys, combiners, again=True), keys, combiners)
 
 
 def separate_scans(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ...]) -> DataFrame:
@@ -107,5 +127,6 @@ def separate_scans(df: DataFrame, keys: list[str], combiners: tuple[Combiner, ..
         else:
             right = one.select(*(F.col(k).alias(f"__{k}") for k in keys), *[x for x in one.columns if x not in keys])
             on = [F.col(k).eqNullSafe(F.col(f"__{k}")) for k in keys]
-            out = out.join(right, on).drop(*(f"__{k}" for k in keys))
+            # Without keys both sides are one row.
+            out = out.join(right, on).drop(*(f"__{k}" for k in keys)) if keys else out.join(right, F.lit(True))
     return out

@@ -9,7 +9,8 @@ from .physical import RUN
 
 
 def split_into_runs(df: DataFrame, *, run_rows: int | None = None, n_runs: int | None = None, order_col: str | None = None, by: str = "range") -> DataFrame:
-    """Adds run_id.  ``range``: equal lengths along a dense order column; ``hash``: ``n_runs`` by hash of the order
+    """Adds run_id.  ``range``: equal lengths along a dense order column (a null order value gives the null run, which
+    every program merges like any other); ``hash``: ``n_runs`` by hash of the order
     column (or of the whole row); ``partition``: the task's input partition, which needs no data at all."""
     if by == "range":
         if not order_col or not run_rows:

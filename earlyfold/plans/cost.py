@@ -121,6 +121,22 @@ def comparisons(df: DataFrame, keys: list[str], n_runs: int) -> DataFrame:
     return pairs.groupBy("level").agg(F.sum(F.col("t") - 1).alias("comparisons"))
 
 
+def comparisons_by_program(df: DataFrame, keys: list[str], n_runs: int) -> DataFrame:
+    """program, comparisons: upper bounds for all key comparisons after the leaves.  rounds: all merges of its levels.
+    chain: accumulator and arriving run at each step.  two_pass: a merge sort of all rows from their runs, and the scan.
+    unfused: rounds, and a scan of each merged list."""
+    rounds = comparisons(df, keys, n_runs).agg(F.coalesce(F.sum("comparisons"), F.lit(0)).alias("comparisons"))
+    before = F.lag("accumulator", 1, 0).over(W.orderBy(RUN))
+    steps = accumulator_trace(df, keys).select((before + F.col("arriving") - 1).alias("t"), before.alias("b")).where("b > 0")
+    plain = run_sizes(df, keys, n_runs, collapsed=False)
+    merges = plain.groupBy("level", F.floor(F.col("run") / 2).alias("pair")).agg(F.sum("tuples").alias("t"), F.count("*").alias("n")).where("n = 2")
+    two = merges.agg(F.coalesce(F.sum(F.col("t") - 1), F.lit(0)).alias("m")).crossJoin(df.agg(F.greatest(F.count("*") - 1, F.lit(0)).alias("scan")))
+    named = lambda name, frame, value: frame.select(F.lit(name).alias("program"), value.alias("comparisons"))
+    out = named("rounds", rounds, F.col("comparisons")).union(named("unfused", rounds, 2 * F.col("comparisons")))
+    out = out.union(named("chain", steps.agg(F.coalesce(F.sum("t"), F.lit(0)).alias("t")), F.col("t")))
+    return out.union(named("two_pass", two, F.col("m") + F.col("scan")))
+
+
 def choose(n_rows: int, n_groups: float, n_runs: int, buffer_runs: int = 3) -> str:
     """chain if accumulator, run and output fit the buffer; two_pass if collapsing early can't pay; rounds otherwise."""
     if n_runs <= 1 or not n_rows:

@@ -22,7 +22,10 @@ def repeated_keys(df: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def unsorted_neighbours(df: DataFrame, keys: list[str]) -> DataFrame:
-    """Rows that are smaller than, or equal to, the row before them in their task's order."""
+    """Rows of a sorted output that are smaller than, or equal to, the row before them: within a task, by the tasks'
+    order of rows; across tasks, by each task's first and last row."""
     placed = df.select(F.struct(*keys).alias("k"), F.spark_partition_id().alias("p"), F.monotonically_increasing_id().alias("i"))
-    before = F.lag("k").over(W.partitionBy("p").orderBy("i"))
-    return placed.withColumn("before", before).where("before >= k")
+    within = placed.withColumn("before", F.lag("k").over(W.partitionBy("p").orderBy("i"))).where("before >= k").select("k", "before")
+    ends = placed.groupBy("p").agg(F.min_by("k", "i").alias("k"), F.max_by("k", "i").alias("last"))
+    across = ends.withColumn("before", F.lag("last").over(W.orderBy("p"))).where("before >= k").select("k", "before")  # one row a task
+    return within.union(across)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
@@ -11,6 +10,7 @@ from pyspark.sql import functions as F
 
 from .api import GroupQuery, group_query
 from .functions import combiners as C
+from .functions.combiners import MONEY
 from .functions import kernels as K
 from .operators import physical, udf
 from .operators import relational as R
@@ -60,21 +60,54 @@ def scenario(spark, d, *combiners) -> GroupQuery:
 
 SUM_SQL = f"SELECT event_type, user_id % 10 AS user_group, {money('value')} AS total FROM events GROUP BY ALL"
 AVG_SQL = f"SELECT event_type, user_id % 10 AS user_group, {mean('value')} AS mean FROM events GROUP BY ALL"
-PROGRAMS = {"two_pass": {}, "rounds": {}, "rounds_exchange": {"layout": "exchange"}, "rounds_wide": {"fan_in": 16}, "chain": {}, "hybrid": {}, "native": {}, "auto": {}}
+PROGRAMS = {"two_pass": {}, "rounds": {}, "unfused": {}, "rounds_exchange": {"layout": "exchange"}, "rounds_wide": {"fan_in": 16}, "chain": {}, "hybrid": {}, "native": {}, "auto": {}}
 for _p, _o in PROGRAMS.items():
     _kind = "rounds" if _p.startswith("rounds") else _p
-    query(f"sum_by_group_{_p}", SUM_SQL)(lambda s, d, p=_kind, o=_o: scenario(s, d, C.sum_of("value", "total")).run(p, **o))
-    query(f"avg_by_group_{_p}", AVG_SQL)(lambda s, d, p=_kind, o=_o: scenario(s, d, C.avg_of("value", "mean")).run(p, **o))
+    query(f"sum_by_group_{_p}", SUM_SQL)(lambda s, d, p=_kind, o=_o: scenario(s, d, C.sum_of("value", "total", kind=MONEY)).run(p, **o))
+    query(f"avg_by_group_{_p}", AVG_SQL)(lambda s, d, p=_kind, o=_o: scenario(s, d, C.avg_of("value", "mean", kind=MONEY)).run(p, **o))
 query("avg_by_group_separate", f"SELECT event_type, user_id % 10 AS user_group, {money('value')} AS total, count(*) AS n FROM events GROUP BY ALL")(
-    lambda s, d: scenario(s, d, C.sum_of("value", "total"), C.count_rows("n")).run("separate")
+    lambda s, d: scenario(s, d, C.sum_of("value", "total", kind=MONEY), C.count_rows("n")).run("separate")
 )
 query("avg_balance_by_nation", f"SELECT c_nationkey, {mean('c_acctbal')} AS mean FROM customer GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "customer"), ["c_nationkey"], C.avg_of("c_acctbal", "mean")).run("native")
+    lambda s, d: group_query(load(s, d, "customer"), ["c_nationkey"], C.avg_of("c_acctbal", "mean", kind=MONEY)).run("native")
 )
 
-for _p in ("two_pass", "rounds", "chain", "hybrid", "native"):
+# Odd inputs, in every program: order values below zero and null, values of three decimals, no rows at all.
+ODD_SQL = "SELECT event_type, sum(cast(v as decimal(38,3)))::double AS total, count(v) AS present, max(v) AS most FROM (SELECT event_type, CASE WHEN event_id % 7 <> 0 THEN value / 1000 END AS v FROM events) GROUP BY ALL"
+
+
+def odd(s, d) -> GroupQuery:
+    e = load(s, d, "events").withColumn("v", F.when(F.col("event_id") % 7 != 0, F.round(F.col("value") / 1000, 5))).withColumn("at", F.when(F.col("event_id") % 11 != 0, F.col("event_id") - 500))
+    return group_query(e, ["event_type"], C.sum_of("v", "total"), C.count_of("v", "present"), C.max_of("v", "most")).with_runs(run_rows=100, order_col="at")
+
+
+for _p in ("two_pass", "rounds", "unfused", "chain", "hybrid", "native", "separate"):
+    query(f"odd_runs_{_p}", ODD_SQL.replace("decimal(38,3)", "decimal(38,5)").replace("value / 1000", "round(value / 1000, 5)"))(lambda s, d, p=_p: odd(s, d).run(p))
+    query(f"empty_table_{_p}", "SELECT count(*) AS n, sum(value) AS total FROM events WHERE false")(
+        lambda s, d, p=_p: group_query(load(s, d, "events").where("false"), [], C.count_rows(), C.sum_of("value", "total")).with_runs(run_rows=100, order_col="event_id").run(p, **({"n_runs": 4} if p in ("rounds", "unfused") else {}))
+    )
+for _r in (51, 64, 200):  # other run lengths of the scenario
+    query(f"sum_by_group_rounds_run_{_r}", SUM_SQL)(lambda s, d, r=_r: group_query(events(s, d).drop("run_id"), KEYS, C.sum_of("value", "total", kind=MONEY)).with_runs(run_rows=r, order_col="event_id").run("rounds"))
+for _p in ("rounds", "chain"):  # runs that share no key
+    query(f"sum_by_orderkey_disjoint_{_p}", f"SELECT l_orderkey, {money('l_quantity')} AS quantity FROM lineitem GROUP BY ALL")(
+        lambda s, d, p=_p: group_query(load(s, d, "lineitem").withColumn("at", F.col("l_orderkey") % 16), ["l_orderkey"], C.sum_of("l_quantity", "quantity", kind=MONEY)).with_runs(run_rows=1, order_col="at").run(p)
+    )
+query("tuple_null_values", "SELECT l_suppkey, l_extendedprice, l_orderkey, l_linenumber, l_partkey FROM (SELECT *, row_number() OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice DESC, l_orderkey, l_linenumber, l_partkey) AS r FROM lineitem WHERE l_linenumber > 1) WHERE r = 1")(
+    lambda s, d: group_query(load(s, d, "lineitem").withColumn("l_extendedprice", F.when(F.col("l_linenumber") > 1, F.col("l_extendedprice"))), ["l_suppkey"], C.max_tuple("l_extendedprice", "l_orderkey", "l_linenumber", "l_partkey")).having("l_extendedprice IS NOT NULL").run()
+)
+query("correlation_by_flag", "SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 6) AS r FROM lineitem GROUP BY ALL")(
+    lambda s, d: group_query(load(s, d, "lineitem"), ["l_returnflag"], C.correlation_of("l_quantity", "l_extendedprice", "r", kind=MONEY)).run().select("l_returnflag", F.round("r", 6).alias("r"))
+)
+query("map_sum_rounds", "SELECT user_id, coalesce(count(*) FILTER (event_type = 'click'), 0) AS clicks, coalesce(count(*) FILTER (event_type = 'error'), 0) AS errors FROM events GROUP BY ALL")(
+    lambda s, d: group_query(load(s, d, "events").withColumn("one", F.lit(1)), ["user_id"], C.map_sum("event_type", ("click", "error"), "one", "m")).with_runs(run_rows=1000, order_col="event_id").run("rounds").select("user_id", F.coalesce(F.col("m")["click"], F.lit(0)).alias("clicks"), F.coalesce(F.col("m")["error"], F.lit(0)).alias("errors"))
+)
+query("vector_sum_rounds", "SELECT label, round(sum(embedding[1]::double::decimal(38,12))::double, 4) AS first, round(sum(embedding[64]::double::decimal(38,12))::double, 4) AS last FROM embeddings GROUP BY ALL")(
+    lambda s, d: group_query(load(s, d, "embeddings"), ["label"], C.vector_sum("embedding", 64, "v")).with_runs(run_rows=100, order_col="vec_id").run("rounds").select("label", F.round(F.get("v", F.lit(0)), 4).alias("first"), F.round(F.get("v", F.lit(63)), 4).alias("last"))
+)
+
+for _p in ("two_pass", "rounds", "unfused", "chain", "hybrid", "native"):
     query(f"sum_by_orderkey_{_p}", f"SELECT l_orderkey, {money('l_quantity')} AS quantity FROM lineitem GROUP BY ALL")(
-        lambda s, d, p=_p: group_query(load(s, d, "lineitem").withColumn("line", F.col("l_linenumber") - 1), ["l_orderkey"], C.sum_of("l_quantity", "quantity")).with_runs(run_rows=1, order_col="line").run(p)
+        lambda s, d, p=_p: group_query(load(s, d, "lineitem").withColumn("line", F.col("l_linenumber") - 1), ["l_orderkey"], C.sum_of("l_quantity", "quantity", kind=MONEY)).with_runs(run_rows=1, order_col="line").run(p)
     )
     query(f"count_by_flags_{_p}", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY ALL")(
         lambda s, d, p=_p: group_query(load(s, d, "lineitem"), ["l_returnflag", "l_linestatus"], C.count_rows()).with_runs(n_runs=16, order_col="l_orderkey", by="hash").run(p)
@@ -101,7 +134,7 @@ FUSED = f"SELECT l_returnflag, l_linestatus, {money('l_quantity')} AS sum_qty, {
 
 
 def pricing(s, d) -> GroupQuery:
-    return group_query(load(s, d, "lineitem"), ["l_returnflag", "l_linestatus"], C.sum_of("l_quantity", "sum_qty"), C.sum_of("l_extendedprice", "sum_price"), C.avg_of("l_quantity", "avg_qty"), C.avg_of("l_discount", "avg_disc"), C.count_rows())
+    return group_query(load(s, d, "lineitem"), ["l_returnflag", "l_linestatus"], C.sum_of("l_quantity", "sum_qty", kind=MONEY), C.sum_of("l_extendedprice", "sum_price", kind=MONEY), C.avg_of("l_quantity", "avg_qty", kind=MONEY), C.avg_of("l_discount", "avg_disc", kind=MONEY), C.count_rows())
 
 
 query("pricing_summary_fused", FUSED)(lambda s, d: pricing(s, d).run())
@@ -118,26 +151,26 @@ query("vector_sum_by_label", "SELECT label, i - 1 AS d, round(sum(embedding[i]::
     lambda s, d: load(s, d, "embeddings").select("label", F.posexplode("embedding").alias("d", "x")).groupBy("label", F.col("d").cast("long").alias("d")).agg(F.round(F.sum(F.col("x").cast("double").cast("decimal(18,6)")).cast("double"), 4).alias("total"))
 )
 query("sum_skewed_salted", f"SELECT CASE WHEN l_suppkey < 90 THEN 0 ELSE l_suppkey END AS k, {money('l_quantity')} AS quantity FROM lineitem GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "lineitem").withColumn("k", F.when(F.col("l_suppkey") < 90, 0).otherwise(F.col("l_suppkey"))), ["k"], C.sum_of("l_quantity", "quantity")).run("hybrid", salt=F.pmod(F.xxhash64("l_orderkey", "l_linenumber"), F.lit(32)))
+    lambda s, d: group_query(load(s, d, "lineitem").withColumn("k", F.when(F.col("l_suppkey") < 90, 0).otherwise(F.col("l_suppkey"))), ["k"], C.sum_of("l_quantity", "quantity", kind=MONEY)).run("hybrid", salt=F.pmod(F.xxhash64("l_orderkey", "l_linenumber"), F.lit(32)))
 )
 query("sum_null_keys", f"SELECT nullif(event_type, 'error') AS kind, {money('value')} AS total FROM events GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "events").withColumn("kind", F.expr("nullif(event_type, 'error')")), ["kind"], C.sum_of("value", "total")).with_runs(run_rows=100, order_col="event_id").run("rounds")
+    lambda s, d: group_query(load(s, d, "events").withColumn("kind", F.expr("nullif(event_type, 'error')")), ["kind"], C.sum_of("value", "total", kind=MONEY)).with_runs(run_rows=100, order_col="event_id").run("rounds")
 )
 query("avg_null_values", f"SELECT event_type, {mean('v')} AS mean, count(v) AS present FROM (SELECT event_type, CASE WHEN value > 5 THEN value END AS v FROM events) GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "events").withColumn("v", F.when(F.col("value") > 5, F.col("value"))), ["event_type"], C.avg_of("v", "mean"), C.count_of("v", "present")).with_runs(run_rows=100, order_col="event_id").run("chain")
+    lambda s, d: group_query(load(s, d, "events").withColumn("v", F.when(F.col("value") > 5, F.col("value"))), ["event_type"], C.avg_of("v", "mean", kind=MONEY), C.count_of("v", "present")).with_runs(run_rows=100, order_col="event_id").run("chain")
 )
 query("having_large_orders", f"SELECT l_orderkey, {money('l_quantity')} AS quantity FROM lineitem GROUP BY ALL HAVING {money('l_quantity')} > 200")(
-    lambda s, d: group_query(load(s, d, "lineitem"), ["l_orderkey"], C.sum_of("l_quantity", "quantity")).having("quantity > 200").run()
+    lambda s, d: group_query(load(s, d, "lineitem"), ["l_orderkey"], C.sum_of("l_quantity", "quantity", kind=MONEY)).having("quantity > 200").run()
 )
 query("coarsen_day_to_month", f"SELECT date_trunc('month', o_orderdate)::timestamp AS month, {money('o_totalprice')} AS total, count(*) AS n FROM orders GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "orders").withColumn("day", F.date_trunc("day", "o_orderdate")), ["day"], C.sum_of("o_totalprice", "total"), C.count_rows()).coarsen({"month": F.date_trunc("month", "day").cast("timestamp_ntz")})
+    lambda s, d: group_query(load(s, d, "orders").withColumn("day", F.date_trunc("day", "o_orderdate")), ["day"], C.sum_of("o_totalprice", "total", kind=MONEY), C.count_rows()).coarsen({"month": F.date_trunc("month", "day").cast("timestamp_ntz")})
 )
-query("total_value", f"SELECT {money('value')} AS total, count(*) AS n, {mean('value')} AS mean FROM events")(lambda s, d: group_query(load(s, d, "events"), [], C.sum_of("value", "total"), C.count_rows(), C.avg_of("value", "mean")).run())
+query("total_value", f"SELECT {money('value')} AS total, count(*) AS n, {mean('value')} AS mean FROM events")(lambda s, d: group_query(load(s, d, "events"), [], C.sum_of("value", "total", kind=MONEY), C.count_rows(), C.avg_of("value", "mean", kind=MONEY)).run())
 query("variance_by_group", f"SELECT event_type, round(var_samp(value), 4) AS var, round(stddev_samp(value), 4) AS sd FROM events GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "events"), ["event_type"], C.variance_of("value", "var"), C.stddev_of("value", "sd")).run("rounds", n_runs=1).select("event_type", F.round("var", 4).alias("var"), F.round("sd", 4).alias("sd"))
+    lambda s, d: group_query(load(s, d, "events"), ["event_type"], C.variance_of("value", "var", kind=MONEY), C.stddev_of("value", "sd", kind=MONEY)).with_runs(run_rows=100, order_col="event_id").run("rounds").select("event_type", F.round("var", 4).alias("var"), F.round("sd", 4).alias("sd"))
 )
 query("covariance_by_flag", "SELECT l_returnflag, round(covar_samp(l_quantity, l_extendedprice), 2) AS cov FROM lineitem GROUP BY ALL")(
-    lambda s, d: group_query(load(s, d, "lineitem"), ["l_returnflag"], C.covariance_of("l_quantity", "l_extendedprice", "cov")).run().select("l_returnflag", F.round("cov", 2).alias("cov"))
+    lambda s, d: group_query(load(s, d, "lineitem"), ["l_returnflag"], C.covariance_of("l_quantity", "l_extendedprice", "cov", kind=MONEY)).run().select("l_returnflag", F.round("cov", 2).alias("cov"))
 )
 query("bits_by_type", "SELECT event_type, bit_or(user_id) AS bits, bit_xor(user_id) AS parity FROM events GROUP BY ALL")(
     lambda s, d: group_query(load(s, d, "events"), ["event_type"], C.bit_or_of("user_id", "bits"), C.bit_xor_of("user_id", "parity")).with_runs(run_rows=100, order_col="event_id").run("chain")
@@ -187,6 +220,13 @@ SELECT 'rounds' AS program, coalesce(sum(t), 0)::bigint AS moved FROM q WHERE n
 UNION ALL SELECT 'chain', coalesce(sum(b + arriving), 0)::bigint FROM c WHERE b > 0 UNION ALL SELECT 'chain_plain', coalesce(sum(t), 0)::bigint FROM e WHERE i > 1""",
     )(lambda s, d, n=_n: (lambda x: cost.tuples_moved(*x))(with_runs(n, s, d)))
     query(f"comparisons_{_n}", _levels + "q AS (SELECT level, run // 2 AS pair, sum(tuples) AS t, count(*) AS n FROM z GROUP BY ALL) SELECT level, sum(t - 1)::bigint AS comparisons FROM q WHERE n = 2 GROUP BY ALL")(lambda s, d, n=_n: (lambda x: cost.comparisons(*x))(with_runs(n, s, d)))
+    query(
+        f"comparisons_by_program_{_n}",
+        _levels + _trace + """, q AS (SELECT level, run // 2 AS pair, sum(tuples) AS t, count(*) AS n FROM z GROUP BY ALL), y AS (SELECT level, run_id // (1::bigint << level) AS run, count(*) AS tuples FROM d, l GROUP BY ALL),
+x AS (SELECT level, run // 2 AS pair, sum(tuples) AS t, count(*) AS n FROM y GROUP BY ALL), c AS (SELECT coalesce(lag(accumulator) OVER (ORDER BY run_id), 0) AS b, arriving FROM t), r AS (SELECT coalesce(sum(t - 1), 0)::bigint AS k FROM q WHERE n = 2)
+SELECT 'rounds' AS program, k AS comparisons FROM r UNION ALL SELECT 'unfused', 2 * k FROM r UNION ALL SELECT 'chain', coalesce(sum(b + arriving - 1), 0)::bigint FROM c WHERE b > 0
+UNION ALL SELECT 'two_pass', ((SELECT coalesce(sum(t - 1), 0) FROM x WHERE n = 2) + (SELECT greatest(count(*) - 1, 0) FROM d))::bigint""",
+    )(lambda s, d, n=_n: (lambda x: cost.comparisons_by_program(*x))(with_runs(n, s, d)))
     query(
         f"io_blocks_{_n}",
         _levels + """b AS (SELECT level, run, ceil(tuples / 100)::bigint AS blocks FROM z), q AS (SELECT level, run // 2 AS pair, sum(blocks) AS blocks, count(*) AS n FROM b GROUP BY ALL)
@@ -204,17 +244,17 @@ def _derivation(combiners, keys):
 @query("rewrite_measures", "SELECT * FROM (VALUES ('avg', 2, 1, 2, 0), ('sum', 1, 1, 1, 0)) t(aggregate, scans_before, scans_after, lists_before, lists_after)")
 def _(s, d):
     rows = []
-    for name, c in (("sum", (C.sum_of("b", "sum"),)), ("avg", (C.sum_of("b", "sum"), C.count_rows("n")))):
+    for name, c in (("sum", (C.sum_of("b", "sum", kind=MONEY),)), ("avg", (C.sum_of("b", "sum", kind=MONEY), C.count_rows("n")))):
         start, end, _ = _derivation(c, ["a"])
         rows.append(f"('{name}', {scan_count(start)}, {scan_count(end)}, {materialisations(start)}, {materialisations(end)})")
     return s.sql(f"SELECT * FROM VALUES {', '.join(rows)} AS t(aggregate, scans_before, scans_after, lists_before, lists_after)")
 
 
 query("exactness", "SELECT 0::bigint AS differences")(
-    lambda s, d: verify.differences(scenario(s, d, C.sum_of("value", "total")).run("rounds"), scenario(s, d, C.sum_of("value", "total")).run("two_pass")).agg(F.count("*").alias("differences"))
+    lambda s, d: verify.differences(scenario(s, d, C.sum_of("value", "total", kind=MONEY)).run("rounds"), scenario(s, d, C.sum_of("value", "total", kind=MONEY)).run("two_pass")).agg(F.count("*").alias("differences"))
 )
 query("output_sorted_unique", "SELECT 0::bigint AS violations")(
-    lambda s, d: verify.repeated_keys(scenario(s, d, C.sum_of("value", "total")).run("rounds"), KEYS).agg(F.count("*").alias("violations"))
+    lambda s, d: (lambda out: verify.repeated_keys(out, KEYS).select(F.lit(1)).union(verify.unsorted_neighbours(out, KEYS).select(F.lit(1))).agg(F.count("*").alias("violations")))(scenario(s, d, C.sum_of("value", "total", kind=MONEY)).run("rounds", ordered=True))
 )
 
 # --- worked examples on literal lists -----------------------------------------------------------------------------
@@ -238,8 +278,25 @@ query("toy_each_sort", "SELECT '1 3 5|2 3 6' AS runs")(
 query("toy_merge", "SELECT '1:1 2:9 2:5 3:7' AS merged")(lambda s, d: s.range(1).select(show(K.merge_runs(pairs((1, 1), (2, 5)), pairs((2, 9), (3, 7)))).alias("merged")))
 query("toy_collapse", "SELECT '1:3 2:9' AS collapsed")(lambda s, d: s.range(1).select(show(K.collapse_run(pairs((1, 1), (1, 2), (2, 9)), K.add, KIND)).alias("collapsed")))
 query("toy_merge_collapse", "SELECT '1:8' AS fused, '1:8' AS unfused")(
-    lambda s, d: s.range(1).select(show(K.merge_collapse(pairs((1, 5)), pairs((1, 3)), K.add)).alias("fused"), show(K.merge_then_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND)).alias("unfused"))
+    lambda s, d: s.range(1).select(show(K.merge_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND)).alias("fused"), show(K.merge_then_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND)).alias("unfused"))
 )
+query("toy_merge_collapse_recursive", "SELECT '1:8' AS loop, '1:8 1:5' AS recursive")(
+    lambda s, d: s.range(1).select(show(K.merge_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND)).alias("loop"), show(K.merge_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND, keep_left=True)).alias("recursive"))
+)
+
+
+@query("event_runs_merged_in_one_pass", "SELECT event_id // 200 AS pair, user_id % 10 AS a, sum(event_id % 13)::int AS b FROM events GROUP BY ALL")
+def _(s, d):
+    """Each two neighbouring runs of 100 events, as collapsed lists, through the one-pass loop."""
+    leaf = events(s, d).groupBy("run_id", F.col("user_group").cast("int").alias("a")).agg(F.sum(F.col("event_id") % 13).cast("int").alias("b"))
+    runs = leaf.groupBy("run_id").agg(F.array_sort(F.collect_list(F.struct("a", "b"))).cast(KIND).alias("run"))  # at most ten elements
+    side = lambda k, name: runs.where(F.col("run_id") % 2 == k).select(F.floor(F.col("run_id") / 2).alias("pair"), F.col("run").alias(name))
+    both = side(0, "l").join(side(1, "r"), "pair", "full")
+    empty = F.array().cast(KIND)
+    merged = both.select("pair", F.inline(K.merge_collapse(F.coalesce("l", empty), F.coalesce("r", empty), K.add, KIND)))
+    return merged.select("pair", F.col("a").cast("long").alias("a"), "b")
+
+
 query("toy_list_primitives", "SELECT 1 AS head, [5, 3] AS tail, [9, 1, 5, 3] AS prefixed, false AS nil")(
     lambda s, d: (lambda r: s.range(1).select(K.head(r).alias("head"), K.tail(r).alias("tail"), K.prefix(F.lit(9), r).alias("prefixed"), K.is_nil(r).alias("nil")))(F.array(*map(F.lit, (1, 5, 3))))
 )
@@ -373,7 +430,7 @@ def _(s, d):
 
 def _round_trip(fmt: str) -> Query:
     def run(s, d):
-        base = s.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
+        base = s.conf.get("spark.checkpoint.dir", None) or s.conf.get("spark.sql.warehouse.dir")
         path = f"{base.rstrip('/')}/orders-{fmt}-{uuid.uuid4().hex}"
         orders = load(s, d, "orders", ["o_orderkey", "o_custkey", "o_orderpriority"])
         tables.save(orders, path, fmt)
@@ -392,8 +449,8 @@ for _kind, _sql in (
     ("sliding", f"SELECT event_type, (time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR * o)::timestamp AS window_start, {money('value')} AS total FROM events, (VALUES (0), (1)) t(o) GROUP BY ALL"),
 ):
     query(f"{_kind}_value", _sql)(
-        lambda s, d, k=_kind: stream.windowed(load(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp_ntz")), ["event_type"], (C.sum_of("value", "total"),), "ts", k, "1 day", "12 hours" if k == "sliding" else None).drop("window_end")
+        lambda s, d, k=_kind: stream.windowed(load(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp_ntz")), ["event_type"], (C.sum_of("value", "total", kind=MONEY),), "ts", k, "1 day", "12 hours" if k == "sliding" else None).drop("window_end")
     )
 query("session_value", f"SELECT user_id, min(ts)::timestamp AS window_start, {money('value')} AS total FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, g")(
-    lambda s, d: stream.windowed(load(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp_ntz")), ["user_id"], (C.sum_of("value", "total"),), "ts", "session", gap="2 hours").drop("window_end")
+    lambda s, d: stream.windowed(load(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp_ntz")), ["user_id"], (C.sum_of("value", "total", kind=MONEY),), "ts", "session", gap="2 hours").drop("window_end")
 )

@@ -50,7 +50,7 @@ def fold_batches(stream: DataFrame, keys: list[str], combiners: tuple[Combiner,
         collapsed = physical.fold(physical.lift(batch, keys, combiners), keys, combiners)
         if batch_id > 0:
             before = spark.read.parquet(f"{path}/v{batch_id - 1}")
-            collapsed = physical.fold(before.unionByName(collapsed), keys, combiners)
+            collapsed = physical.fold(before.unionByName(collapsed), keys, combiners, again=True)
         collapsed.write.mode("overwrite").parquet(f"{path}/v{batch_id}")
 
     return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint)

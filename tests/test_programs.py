@@ -75,7 +75,9 @@ def test_empty_and_null_inputs(spark):
     for out in (physical.native(df, ["k"], cs), physical.rounds(df, ["k"], cs, 2), physical.chain(df, ["k"], cs), physical.two_pass(df, ["k"], cs), physical.hybrid(df, ["k"], cs)):
         assert {tuple(r) for r in out.collect()} == want
     none = df.where("false")
-    assert physical.native(none, [], cs).collect()[0]["n"] in (None, 0)
+    split = none.withColumn("run_id", F.lit(0).cast("long"))
+    for out in (physical.native(none, [], cs), physical.two_pass(none, [], cs), physical.hybrid(none, [], cs), physical.rounds(split, [], cs, 2), physical.unfused(split, [], cs, 2), physical.chain(split, [], cs), physical.separate_scans(none, [], cs)):
+        assert [tuple(r) for r in out.collect()] == [(None, None, 0, 0)]
     for p in (physical.native, physical.chain, physical.two_pass, physical.hybrid):
         assert p(none, ["k"], cs).isEmpty()
 
@@ -126,3 +128,52 @@ def test_distinct_queries_run_the_program_of_their_name(spark, sf, monkeypatch):
     for program in ("two_pass", "chain"):
         assert sorted(map(tuple, queries.QUERIES[f"distinct_line_keys_{program}"](spark, sf).collect())) == want
     assert asked == ["two_pass", "chain"]
+
+
+def test_odd_run_ids_are_one_group_in_every_program(spark):
+    df = split_into_runs(spark.createDataFrame([("a", -5, 1.0), ("a", 5, 6.0), ("a", 205, 3.0), ("a", None, 5.0)], "k string, at int, v double"), run_rows=100, order_col="at")
+    cs = (C.sum_of("v", "s"),)
+    for out in (physical.rounds(df, ["k"], cs, 3), physical.rounds(df, ["k"], cs, 2, layout="exchange"), physical.unfused(df, ["k"], cs, 3), physical.chain(df, ["k"], cs), physical.native(df, ["k"], cs)):
+        assert [tuple(r) for r in out.collect()] == [("a", 15.0)]
+
+
+def test_null_values_take_no_part_in_tuples_and_small_fractions_are_summed(spark):
+    df = spark.createDataFrame([("a", None, 1), ("a", 2.0, 2), ("a", 1.0, 3), ("b", None, 4)], "k string, x double, p int")
+    for f, want in ((C.max_tuple, 2.0), (C.min_tuple, 1.0)):
+        assert {tuple(r) for r in physical.native(df, ["k"], (f("x", "p"),)).collect()} == {("a", want, 2 if want == 2.0 else 3), ("b", None, None)}
+    small = spark.range(1000).select(F.lit("a").alias("k"), F.lit(0.001).alias("x"), F.lit(0).cast("long").alias("run_id"))
+    for out in (physical.native(small, ["k"], (C.sum_of("x", "s"), C.avg_of("x", "m"))), physical.rounds(small, ["k"], (C.sum_of("x", "s"), C.avg_of("x", "m")), 2)):
+        assert [tuple(r) for r in out.collect()] == [("a", 1.0, 0.001)]
+
+
+def test_one_pass_merge_equals_the_two_loops(spark):
+    import random
+
+    from earlyfold.functions import kernels as K
+    from earlyfold.queries import KIND, pairs
+
+    r = random.Random(4)
+    for _ in range(6):
+        left, right = ([(k, r.randrange(9)) for k in sorted(r.sample(range(6), r.randrange(5)))] for _ in range(2))
+        row = spark.range(1).select(K.merge_collapse(pairs(*left), pairs(*right), K.add, KIND).alias("one"), K.merge_then_collapse(pairs(*left), pairs(*right), K.add, KIND).alias("two")).first()
+        assert row["one"] == row["two"]
+    row = spark.range(1).select(K.merge_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND).alias("loop"), K.merge_collapse(pairs((1, 5)), pairs((1, 3)), K.add, KIND, keep_left=True).alias("recursive"), K.pair_fold(lambda a, b: a + b, F.array().cast("array<int>"), 0).alias("none")).first()
+    assert [tuple(x) for x in row["loop"]] == [(1, 8)] and [tuple(x) for x in row["recursive"]] == [(1, 8), (1, 5)] and row["none"] is None
+
+
+LAWFUL = [
+    C.sum_of("x", "a"), C.count_rows("b"), C.count_of("x", "c"), C.max_of("x", "d"), C.min_of("x", "e"), C.max_tuple("x", "p"), C.min_tuple("x", "p"), C.one_per_key("p", "x"), C.avg_of("x", "f"),
+    C.variance_of("x", "g", C.MONEY), C.covariance_of("x", "p", "h", C.MONEY), C.correlation_of("x", "p", "i", C.MONEY), C.bit_or_of("p", "j"), C.bit_xor_of("p", "k"), C.topk_of("x", 2, "l"), C.vector_sum("v", 2, "m"), C.map_sum("p", (1, 2), "p", "n"),
+]
+
+
+@pytest.mark.parametrize("combiner", LAWFUL, ids=lambda c: c.name)
+def test_every_combiner_obeys_its_declared_laws(spark, combiner):
+    rows = [(1.5, 1, [1.0, 2.0]), (None, 2, None), (-2.25, 3, [0.5, None]), (1.5, 2, [3.0, 1.0])]
+    lifted = spark.createDataFrame(rows, "x double, p int, v array<double>").select(*(s.lift().alias(s.name) for s in combiner.states))
+    side = lambda n: lifted.select(*(F.col(s.name).alias(f"{s.name}_{n}") for s in combiner.states))
+    three = side("a").crossJoin(side("b")).crossJoin(side("c"))
+    for s in combiner.states:
+        a, b, c = (F.col(f"{s.name}_{n}") for n in "abc")
+        wrong = three.where(~s.pair(s.pair(a, b), c).eqNullSafe(s.pair(a, s.pair(b, c))) | ~s.pair(a, b).eqNullSafe(s.pair(b, a)))
+        assert wrong.isEmpty(), s.name

@@ -9,15 +9,24 @@ from earlyfold.functions import combiners as C
 from earlyfold.plans import laws, rewrite
 from earlyfold.plans.ir import Apply, Collapse, EachRun, Finish, FoldOf, Merge, MergeCollapse, PairFold, Relation, RunSort, Sort, Split, Then, Together, materialisations, scan_count
 
+SUM_STEPS = ["expand definitions", "push into fold", "fuse runs", "expand inner sort", "push into inner fold", "drop singleton collapse", "collapse while merging", "collapse while merging"]
 SUM, N = C.sum_of("b", "total"), C.count_rows("n")
 R = Relation("r")
 
 
 def test_sum_derivation_takes_the_known_steps():
     end, steps = rewrite.horizontal(rewrite.initial((SUM,), ("a",), R))
-    assert [s.rule for s in steps] == ["expand definitions", "push into fold", "fuse runs", "push into fold", "collapse while merging", "collapse while merging"] or {s.rule for s in steps} == {
-        "expand definitions", "push into fold", "fuse runs", "collapse while merging"
-    }
+    assert [s.rule for s in steps] == SUM_STEPS
+    # The published order of forms: pushed into the outer fold, fused per run, then the same inside the run's own sort.
+    forms = [s.after for s in steps]
+    c, m = "collapse[total by a]", "merge[a]"
+    assert forms[0] == f"finish({c}(fold({m}, each(sort[a], split(r)))))"
+    assert forms[1] == f"finish(fold(({c} after {m}), each({c}, each(sort[a], split(r)))))"
+    assert forms[2] == f"finish(fold(({c} after {m}), each(({c} after sort[a]), split(r))))"
+    assert forms[3] == f"finish(fold(({c} after {m}), each(({c} after fold-of({m})), split(r))))"
+    assert forms[4] == f"finish(fold(({c} after {m}), each(fold-of(({c} after {m}), {c}), split(r))))"
+    assert forms[5] == f"finish(fold(({c} after {m}), each(fold-of(({c} after {m})), split(r))))"
+    assert all(s.guard for s in steps if s.rule not in ("expand definitions", "fuse runs"))
     fused = MergeCollapse((SUM,), ("a",))
     assert end == Finish((SUM,), PairFold(fused, EachRun(FoldOf(fused), Split(R))))
     assert rewrite.form(end) == "fused"
@@ -32,6 +41,23 @@ def test_average_scans_once_after_combination():
     assert isinstance(end.child.fn, MergeCollapse) and end.child.fn.combiners == (SUM, N)
 
 
+def test_average_is_taken_apart_and_scans_once():
+    mean = C.avg_of("b", "mean")
+    start = rewrite.average(mean, ("a",), R)
+    end, steps = rewrite.horizontal(start)
+    # Taken apart, each half expanded to its sort; one scan as soon as the two halves are combined.
+    assert [s.rule for s in steps][:2] == ["unfold average", "combine aggregates"] and [s.rule for s in steps][2:] == SUM_STEPS
+    assert steps[0].after.count("runsort") == 2 and steps[1].after.count("runsort") == 1
+    assert isinstance(end, Finish) and end.combiners == (mean,) and rewrite.form(end) == "fused" and scan_count(end) == 1
+
+
+def test_singletons_are_dropped_only_where_tuples_are_single():
+    c = Collapse((SUM,), ("a",))
+    assert rewrite.drop_singleton_collapse(FoldOf(Then(c, Merge(("a",))), c)) == FoldOf(Then(c, Merge(("a",))))
+    assert rewrite.drop_singleton_collapse(EachRun(c, Split(R))) is None
+    assert rewrite.collapse_merge(FoldOf(Then(c, Merge(("a",))), Sort(("a",)))) is None
+
+
 def test_collapse_while_merging_needs_collapsed_inputs():
     raw = PairFold(Then(Collapse((SUM,), ("a",)), Merge(("a",))), EachRun(Sort(("a",)), Split(R)))
     assert rewrite.collapse_merge(raw) is None
