@@ -7,11 +7,12 @@ vocabulary fall back to their bytes.
 No piece has a word mark after another character (checked when a model is loaded), so no merge crosses the start of a
 run of marks: a text's ids are its words' ids, one after the other.  Words are hashed and made distinct a slice of an
 Arrow batch at a time, and the agendas of all distinct words of similar length are worked through together as the rows
-of a matrix; words beyond ``WIDEST`` symbols use a heap.  Some rows of every batch, and all words of the heap, are
-checked against the sentencepiece library; a text that differs is an error, never a silent result.
+of a matrix; words beyond ``WIDEST`` symbols use a heap.  ``CHECKED_ROWS`` rows of every batch are checked against the
+sentencepiece library, and one that differs is an error; the other rows rest on the tests, which compare all.
 
-Edge cases: a null text is empty and gets begin and end ids only; special strings in texts are ordinary text; memory
-is bounded by the slice (or the longest single text).
+Edge cases: a null text is empty and gets begin and end ids only; special strings in texts are ordinary text; very long
+texts are encoded whole; repeated rows and null ids are kept; other columns, whatever their names, are ignored; an empty
+table gives an empty result; memory is bounded by the slice (or the longest single text).
 """
 
 from __future__ import annotations

@@ -8,7 +8,8 @@ the probability of reaching a grade follow, and selection keeps texts whose tail
 Training sees at most ``SAMPLE`` rated texts of each grade, those of the least id hashes, outside the held-out fold.
 
 Edge cases: null and empty texts have no features and get the thresholds' own probabilities; without two grades in the
-sample every text gets the middle; repeated rows and null ids are kept; an empty table gives an empty result.
+sample every text gets the middle; repeated rows and null ids are kept; very long texts are read whole; other columns,
+whatever their names, are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations

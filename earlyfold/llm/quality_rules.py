@@ -8,8 +8,9 @@ document is rejected if any rule rejects it.
 Repeated three-word windows are found inside the row: window hashes with their places are sorted, neighbours compared,
 and covered places counted; no window is ever exploded or shuffled.  Windows count as equal if their 64-bit hashes are.
 
-Edge cases: a null text has no words; a null rule value keeps; an empty table gives an empty result; further columns
-are carried untouched by ``apply_rules``.
+Edge cases: a null text has no words; a null rule value keeps; repeated rows and null ids are kept; very long texts are
+measured whole, inside their row; an empty table gives an empty result; ``apply_rules`` carries further columns, but its
+measures replace columns of their own names.
 """
 
 from __future__ import annotations
