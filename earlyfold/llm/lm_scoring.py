@@ -87,6 +87,31 @@ def table_bits(distinct: int) -> tuple[int, int]:
     return min(max(CLASS_BITS, size + 2), CLASS_BITS_MOST), min(max(SLOT_BITS, size + 3), SLOT_BITS_MOST)
 
 
+def lines(x: np.ndarray) -> np.ndarray:
+    """The rows of a table as single values: numpy moves them as a whole."""
+    return x.view(f"V{x.itemsize * x.shape[1]}").ravel()
+
+
+def summed_lines(g: np.ndarray, r: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows of a table of ``size`` that ``r`` names, how often it does, and the sum of the lines of ``g`` at each."""
+    n, width = np.bincount(r, minlength=size), g.shape[1]
+    used = np.flatnonzero(n)
+    n, place = n[used], np.empty(size, np.int64)
+    place[used] = np.arange(len(used))
+    at = place.take(r)
+    total = np.empty((len(used), width), np.float32)
+    lines(total)[at] = lines(g)  # all that is needed where a row is named once
+    often = np.flatnonzero(n > 1)
+    if len(often):
+        place = np.full(len(used), -1)
+        place[often] = np.arange(len(often))
+        group = place.take(at)
+        more = np.flatnonzero(group >= 0)
+        cells = group[more][:, None] * width + np.arange(width)
+        total[often] = np.bincount(cells.ravel(), g.take(more, axis=0).ravel(), len(often) * width).reshape(-1, width)
+    return used, n, total
+
+
 class Model:
     def __init__(self, head: np.ndarray, counts: np.ndarray, rest: int = 1, bits: tuple[int, int] = (CLASS_BITS, SLOT_BITS)):
         order = np.argsort(head)
@@ -168,12 +193,13 @@ class Model:
 
     @staticmethod
     def softmax(table: np.ndarray, rows: list[np.ndarray], fixed: np.ndarray) -> np.ndarray:
-        x = table[rows[0]] + fixed
+        x = table.take(rows[0], axis=0)
+        x += fixed
         for r in rows[1:]:
-            x += table[r]
+            x += table.take(r, axis=0)
         x -= x.max(axis=1, keepdims=True)
         np.exp(x, out=x)
-        x /= x.sum(axis=1, keepdims=True)
+        x /= np.einsum("ij->i", x)[:, None]
         return x
 
     def log_prob(self, h: np.ndarray, bounds: np.ndarray, slot: np.ndarray, leaf: np.ndarray | None = None) -> np.ndarray:
@@ -183,7 +209,7 @@ class Model:
             s, own = slot[lo : lo + BATCH], [f[lo : lo + BATCH] for f in features]
             at, node, branch = self.steps(s, None if leaf is None else leaf[lo : lo + BATCH])
             top = self.softmax(self.by_class, self.rows(own), self.at_top)[np.arange(len(s)), s // SLOTS]
-            low = self.softmax(self.by_slot, self.rows([f[at] for f in own], node), self.below[node])[np.arange(len(at)), branch]
+            low = self.softmax(self.by_slot, self.rows([f[at] for f in own], node), self.below.take(node, axis=0))[np.arange(len(at)), branch]
             out[lo : lo + BATCH] = np.log10(np.maximum(top, 1e-37).astype(float)) + np.bincount(at, np.log10(np.maximum(low, 1e-37).astype(float)), len(s))
         return out
 
@@ -194,24 +220,25 @@ class Model:
             s, own = slot[lo : lo + BATCH], [f[lo : lo + BATCH] for f in features]
             at, node, branch = self.steps(s, leaf[lo : lo + BATCH])
             self.descend(self.by_class, self.rows(own), self.at_top, s // SLOTS, squares[0], uses and uses[0])
-            self.descend(self.by_slot, self.rows([f[at] for f in own], node), self.below[node], branch, squares[1], uses and uses[1])
+            self.descend(self.by_slot, self.rows([f[at] for f in own], node), self.below.take(node, axis=0), branch, squares[1], uses and uses[1])
 
     def descend(self, table: np.ndarray, rows: list[np.ndarray], fixed: np.ndarray, goal: np.ndarray, square: np.ndarray, uses) -> None:
         """One gradient step; only rows in use are touched."""
-        g, width = self.softmax(table, rows, fixed), table.shape[1]
+        g = self.softmax(table, rows, fixed)
         g[np.arange(len(goal)), goal] -= 1
-        flat, place = g.ravel().astype(float), np.empty(len(table), np.int32)
         for r in rows:
-            n = np.bincount(r, minlength=len(table))
-            used = np.flatnonzero(n)
-            place[used] = np.arange(len(used))
-            cells = place[r].astype(np.int64)[:, None] * width + np.arange(width)
-            total = np.bincount(cells.ravel(), flat, len(used) * width).reshape(-1, width).astype(np.float32)
-            sums = square[used] + total**2
-            square[used] = sums
-            table[used] -= RATE * total / np.sqrt(sums)
+            used, n, total = summed_lines(g, r, len(table))
+            sums = square.take(used, axis=0)
+            sums += total * total
+            lines(square)[used] = lines(sums)
+            np.sqrt(sums, out=sums)
+            total /= sums
+            total *= RATE
+            new = table.take(used, axis=0)
+            new -= total
+            lines(table)[used] = lines(new)
             if uses is not None:
-                uses[used] += n[used]
+                uses[used] += n
 
 
 def packed(uses: np.ndarray, change: np.ndarray) -> bytes:

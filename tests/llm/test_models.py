@@ -218,6 +218,18 @@ def test_lm_tells_rare_words_apart_by_their_context():
     assert p[:2].min() > p[2:].max() + 0.5
 
 
+def test_lm_gradient_sums_equal_a_loop():
+    r = np.random.default_rng(3)
+    for n, size in ((1, 1), (50, 1000), (400, 30)):
+        g, rows = r.normal(0, 1, (n, 16)).astype(np.float32), r.integers(0, size, n).astype(np.int32)
+        used, times, total = lm_scoring.summed_lines(g, rows, size)
+        want = np.zeros((size, 16))
+        for line, row in zip(g, rows, strict=True):
+            want[row] += line
+        assert used.tolist() == sorted(set(rows.tolist())) and times.tolist() == [(rows == u).sum() for u in used]
+        assert np.abs(total - want[used]).max() < 1e-5
+
+
 def test_lm_tables_grow_with_the_vocabulary():
     small, large = lm_scoring.table_bits(100), lm_scoring.table_bits(20000)
     assert small == (lm_scoring.CLASS_BITS, lm_scoring.SLOT_BITS) and 1 << large[0] >= 4 * 20000 and 1 << large[1] >= 8 * 20000
