@@ -15,8 +15,9 @@ unseen token among them, sum to one.
 Training: in each of ``ROUNDS`` rounds the tasks start from the same weights, run minibatch gradient steps over their
 share of the training texts (each text in one round) and give back the change of their weights; the changes of a row of
 weights are averaged over the tasks that used the row, by uses, in two levels.  So scores depend a little on how the
-table is split into tasks.  The tables of weights grow with the
-number of distinct training tokens up to ``CLASS_BITS_MOST`` and ``SLOT_BITS_MOST``.
+table is split into tasks.  Small partitions are read by one task until there is one for ``TASK_TOKENS`` training
+tokens, so that the changes stay small beside the texts however finely the table is split.  The tables of weights grow
+with the number of distinct training tokens up to ``CLASS_BITS_MOST`` and ``SLOT_BITS_MOST``.
 
 Edge cases: a null text is empty, and the empty text is its end token alone; repeated rows are scored each; null ids
 count as training rows that are not held out; very long texts are read in slices of a batch, each whole; other columns,
@@ -41,6 +42,7 @@ CLASS_BITS_MOST, SLOT_BITS_MOST = 17, 18
 #: Logarithm of the weight of a branch that leads to no token.
 NONE = -40.0
 ROUNDS, BATCH, RATE = 2, 16384, 0.3
+TASK_TOKENS = 1 << 20
 END, START = np.uint64(0x5EED5EED5EED5EED), np.uint64(0x0BEEF0BEEF0BEEF0)
 CHUNK = 1 << 12
 FLUSH = 1 << 20
@@ -285,10 +287,11 @@ def average(key, rows):
     return pa.table({"chunk": pa.array([rows["chunk"][0].as_py()], pa.int32()), "change": pa.array([packed(n, total / np.maximum(n, 1)[:, None])], pa.binary())})
 
 
-def train(model: Model, texts: DataFrame, rounds: int = ROUNDS) -> None:
+def train(model: Model, texts: DataFrame, tasks: int, rounds: int = ROUNDS) -> None:
+    """Learns from ``texts`` in at most so many tasks."""
     kind, step = "chunk int, change binary", CHUNK // SLOTS
     for turn in range(rounds):
-        share = texts.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == turn).select("text")
+        share = texts.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == turn).select("text").coalesce(tasks)
         changes = share.mapInArrow(learn_batches(model), kind).withColumn("task", F.floor(F.spark_partition_id() / FAN))
         merged = changes.groupBy("chunk", "task").applyInArrow(average, kind).groupBy("chunk").applyInArrow(average, kind)
         found = merged.toArrow()
@@ -354,7 +357,7 @@ def lm_scores(docs: DataFrame, is_training) -> DataFrame:
     head, most = head_table(counts)
     rest = total["n"] - int(most.sum()) + total["v"] - len(head) + 1
     model = Model(head, most, rest, table_bits(total["v"]))
-    train(model, seen)
+    train(model, seen, max(1, -(-total["n"] // TASK_TOKENS)))
     id_type = docs.schema["doc_id"].dataType.simpleString()
     scored = staged(texts.mapInArrow(score_batches(model), f"doc_id {id_type}, k long, n_tokens long, n_head long, head_sum double, leaf_sum double, tail array<long>, tail_n array<int>"), "scored")
     tail = scored.select("k", F.explode(F.arrays_zip("tail", "tail_n")).alias("t")).select("k", F.col("t.tail").alias("h"), F.col("t.tail_n").alias("n"))
