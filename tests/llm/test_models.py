@@ -218,6 +218,15 @@ def test_lm_tells_rare_words_apart_by_their_context():
     assert p[:2].min() > p[2:].max() + 0.5
 
 
+def test_lm_untrained_scores_equal_the_base(docs, monkeypatch):
+    monkeypatch.setattr(lm_scoring, "train", lambda *_: None)
+    full = lm_scoring.head_table
+    for most in (1 << 18, 5):
+        monkeypatch.setattr(lm_scoring, "head_table", lambda counts, most=most: full(counts, most))
+        rows = lm_scoring.op8_lm_scoring(docs).collect()
+        assert rows and all(abs(r["score"] - r["base_score"]) <= 1e-4 * abs(r["base_score"]) + 1e-4 for r in rows)
+
+
 def test_lm_gradient_sums_equal_a_loop():
     r = np.random.default_rng(3)
     for n, size in ((1, 1), (50, 1000), (400, 30)):
