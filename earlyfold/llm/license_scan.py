@@ -27,17 +27,28 @@ WORD_GAP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 BASE = (("mit", "mit license"), ("apache", "apache license"), ("gpl", "general public license"))
 NOTICES = (
     ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files"),
+    ("mit", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
     ("apache", "licensed under the apache license version 2 0 you may not use this file except in compliance with the license"),
+    ("apache", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind"),
     ("gpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license"),
+    ("gpl", "this program is distributed in the hope that it will be useful but without any warranty without even the implied warranty of merchantability or fitness for a particular purpose"),
     ("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
+    ("bsd", "redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer"),
     ("bsd", "bsd license"),
     ("cc", "licensed under a creative commons attribution"),
+    ("cc", "licensed under cc by"),
     ("lgpl", "gnu lesser general public license"),
+    ("agpl", "gnu affero general public license"),
     ("mpl", "subject to the terms of the mozilla public license"),
+    ("mpl", "this source code form is subject to the terms of the mozilla public license v 2 0"),
+    ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted"),
+    ("zlib", "this software is provided as is without any express or implied warranty in no event will the authors be held liable for any damages arising from the use of this software"),
+    ("unlicense", "this is free and unencumbered software released into the public domain"),
+    ("boost", "boost software license"),
+    ("epl", "eclipse public license"),
+    ("ofl", "sil open font license"),
     ("rights-reserved", "all rights reserved"),
 )
-#: Grams of two of these words are no template places: they would vote everywhere and tell nothing.
-COMMON = frozenset("a an and any are for in is it may of or not that the this to under use with you".split())
 #: Words by which the diagonals of one occurrence of a notice may drift, and the share of its grams that proves it.
 SLACK, COVERAGE = 4, 0.6
 
@@ -48,7 +59,7 @@ def template_rows() -> list[tuple[int, str, bool, int, int, str, int, int]]:
     for t, (label, text) in enumerate(BASE + NOTICES):
         w = text.split()
         exact = t < len(BASE) or len(w) < 6
-        grams = [(q, f"{w[q]} {w[q + 1]}") for q in range(len(w) - 1) if t < len(BASE) or not {w[q], w[q + 1]} <= COMMON]
+        grams = [(q, f"{w[q]} {w[q + 1]}") for q in range(len(w) - 1)]
         rows += [(t, label, t < len(BASE), 0 if exact else SLACK, len(grams), g, q, len(w)) for q, g in grams]
     return rows
 
