@@ -29,7 +29,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that no rule rejects stay, all their rows and columns.  Null and empty texts have too few words."""
-    return quality_rules.apply_rules(whole(docs, "text")).where("kept").select("__row.*")
+    return quality_rules.kept_rows(whole(docs, "text")).select("__row.*")
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,9 +1,10 @@
 """Quality rules as a short-circuit cascade, in DataFrame functions only.
 
-A rule is a name and a Column that is true for a document it rejects.  ``order_rules`` times every rule on a bounded
-sample and counts what it rejects there; rules are then tried in falling order of rejections per second, so a
-document meets the dear rules only if the cheap ones kept it.  The order changes the cost and never the verdict: a
-document is rejected if any rule rejects it.
+A rule is a name and a Column that is true for a document it rejects.  ``order_rules`` estimates on a sample of all rows
+what every rule costs, by the work it does on the sampled texts, and what it rejects; rules are then tried in falling
+order of rejections per second, so a document meets the dear rules only if the cheap ones kept it.  The estimates are
+counts, not clock times, so reruns on the same files give the same order.  The order changes the cost and never the
+verdict: a document is rejected if any rule rejects it.  ``kept_rows`` measures a text only as far as the cascade goes.
 
 Repeated three-word windows are found inside the row: window hashes with their places are sorted, neighbours compared,
 and covered places counted; no window is ever exploded or shuffled.  Windows count as equal if their 64-bit hashes are.
@@ -15,15 +16,19 @@ measures replace columns of their own names.
 
 from __future__ import annotations
 
-import time
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import WS_GAP, WS_WORD, let
 
-#: Rows of the sample on which costs and selectivities are estimated.
-SAMPLE_ROWS = 256
+#: Expected rows of the sample, drawn from all rows alike, on which costs and selectivities are estimated in the tasks.
+SAMPLE_ROWS, SEED = 1024, 17
+
+# Nanoseconds of one core for the work of each rule, by code point or, where named so, by word.
+NS_WORDS, NS_SYMBOLS, NS_LINES, NS_CHARS, NS_LETTERS = 70, 80, 40, 70, 100
+NS_WINDOWS_BY_WORD = 2000
 
 
 def words(text: Column) -> Column:
@@ -48,47 +53,59 @@ def duplicate_lines(text: Column) -> Column:
     return let(lines, lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("long"))
 
 
+def own_measures(text: Column, words: Column) -> dict[str, Column]:
+    t = F.coalesce(text, F.lit(""))
+    return {
+        "n_words": F.size(words).cast("long"), "word_chars": F.length(F.regexp_replace(t, WS_GAP, "")).cast("long"),
+        "n_symbols": (F.length(t) - F.length(F.translate(t, "#*$%&|<>", ""))).cast("long"), "n_dup_lines": duplicate_lines(text),
+        "n_repeat_words": repeated_window_words(words),
+    }
+
+
 def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines and n_repeat_words, each over the whole text."""
-    t = F.coalesce(F.col(text), F.lit(""))
-    own = {
-        "n_words": F.size("words").cast("long"), "word_chars": F.length(F.regexp_replace(t, WS_GAP, "")).cast("long"),
-        "n_symbols": (F.length(t) - F.length(F.translate(t, "#*$%&|<>", ""))).cast("long"), "n_dup_lines": duplicate_lines(F.col(text)),
-        "n_repeat_words": repeated_window_words(F.col("words")),
-    }
-    return docs.withColumn("words", words(F.col(text))).withColumns(own).drop("words")
+    return docs.withColumn("words", words(F.col(text))).withColumns(own_measures(F.col(text), F.col("words"))).drop("words")
 
 
-def base_rules() -> dict[str, Column]:
-    return {"few_words": F.col("n_words") < 50, "repeats": 100 * F.col("n_repeat_words") > 50 * F.col("n_words")}
+def base_rules(m: Callable[[str], Column] = F.col) -> dict[str, Column]:
+    """``m`` gives a measure by its name: a column that is there, or its expression."""
+    return {"few_words": m("n_words") < 50, "repeats": 100 * m("n_repeat_words") > 50 * m("n_words")}
 
 
-def text_rules(text: str = "text") -> dict[str, Column]:
+def text_rules(text: str = "text", m: Callable[[str], Column] = F.col) -> dict[str, Column]:
     """The method's own rules; loose enough that ordinary prose passes."""
     t = F.coalesce(F.col(text), F.lit(""))
     letters = F.length(F.regexp_replace(t, r"[^\p{L}]+", ""))
     upper = F.length(F.regexp_replace(t, r"[^\p{Lu}]+", ""))
     n_lines = F.size(F.filter(F.split(t, "\n"), lambda x: x.rlike(WS_WORD)))
     return {
-        "symbols": 100 * F.col("n_symbols") > 10 * F.col("n_words"), "same_lines": 100 * F.col("n_dup_lines") > 60 * n_lines,
-        "long_words": F.col("word_chars") > 40 * F.col("n_words"), "short_words": F.col("word_chars") < 2 * F.col("n_words"),
+        "symbols": 100 * m("n_symbols") > 10 * m("n_words"), "same_lines": 100 * m("n_dup_lines") > 60 * n_lines,
+        "long_words": m("word_chars") > 40 * m("n_words"), "short_words": m("word_chars") < 2 * m("n_words"),
         "upper_case": (letters > 0) & (100 * upper > 60 * letters),
     }
 
 
-def order_rules(docs: DataFrame, rules: dict[str, Column], text: str = "text", rows: int = SAMPLE_ROWS) -> list[tuple[str, float, float]]:
-    """(name, seconds per row, share rejected), best rejection per second first.  The sample is read with one limited
-    scan, held as a local table and evaluated once for each rule."""
-    sample = docs.select(text).limit(rows).collect()
-    if not sample:
-        return [(name, 0.0, 0.0) for name in rules]
-    held = measures(docs.sparkSession.createDataFrame(sample, docs.select(text).schema), text)
-    rated = []
-    for name, rule in rules.items():
-        began = time.perf_counter()
-        rejected = held.agg(F.count_if(F.coalesce(rule, F.lit(False)))).first()[0]
-        rated.append((name, (time.perf_counter() - began) / len(sample), rejected / len(sample)))
-    return sorted(rated, key=lambda x: -x[2] / max(x[1], 1e-9))
+def rule_costs(text: str = "text") -> dict[str, Column]:
+    """Nanoseconds of each rule on a row.  Every rule is charged its own measure; the words are charged to the first."""
+    n = F.length(F.coalesce(F.col(text), F.lit("")))
+    return {
+        "few_words": NS_WORDS * n, "repeats": NS_WINDOWS_BY_WORD * F.col("n_words"), "symbols": NS_SYMBOLS * n, "same_lines": NS_LINES * n,
+        "long_words": NS_CHARS * n, "short_words": NS_CHARS * n, "upper_case": NS_LETTERS * n,
+    }
+
+
+def order_rules(docs: DataFrame, rules: dict[str, Column], text: str = "text", rows: int = SAMPLE_ROWS, costs: dict[str, Column] | None = None) -> list[tuple[str, float, float]]:
+    """(name, seconds per row, share rejected), best rejection per second first; ties go to the cheaper rule, then by name.
+    A rule without a cost is charged as the dearest one that has it.  The sample is drawn and evaluated in the tasks; one
+    row of sums comes back."""
+    costs, n = costs or rule_costs(text), docs.count()
+    sample = measures(docs.select(text).sample(False, min(1.0, rows / max(1, n)), SEED), text)
+    rejects = [F.count_if(F.coalesce(rule, F.lit(False))) for rule in rules.values()]
+    found = sample.agg(F.count("*"), *rejects, *(F.coalesce(F.sum(c.cast("double")), F.lit(0.0)) for c in costs.values())).first()
+    size, rejected, spent = max(1, found[0]), found[1 : 1 + len(rules)], dict(zip(costs, found[1 + len(rules) :], strict=True))
+    dearest = max(spent.values(), default=0.0)
+    rated = [(name, spent.get(name, dearest) / size / 1e9, r / size) for name, r in zip(rules, rejected, strict=True)]
+    return sorted(rated, key=lambda x: (-x[2] / max(x[1], 1e-12), x[1], x[0]))
 
 
 def cascade(rules: dict[str, Column], order: list[str]) -> Column:
@@ -109,6 +126,18 @@ def apply_rules(docs: DataFrame, text: str = "text") -> DataFrame:
     return measures(docs, text).withColumn("base_failed", base).withColumn("kept", cascade(rules, order))
 
 
+def kept_rows(docs: DataFrame, text: str = "text") -> DataFrame:
+    """The rows that no rule rejects, with their columns alone.  A rule's measure is taken only if the rules before it kept
+    the document."""
+    order = [name for name, _, _ in order_rules(docs, base_rules() | text_rules(text), text)]
+
+    def verdict(w: Column) -> Column:
+        m = own_measures(F.col(text), w).__getitem__
+        return cascade(base_rules(m) | text_rules(text, m), order)
+
+    return docs.where(let(words(F.col(text)), verdict))
+
+
 def op9_quality_cascade(docs: DataFrame) -> DataFrame:
     cols = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
     return apply_rules(docs.select("doc_id", "text")).select(*cols)

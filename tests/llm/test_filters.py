@@ -110,6 +110,42 @@ def test_rule_order_never_changes_the_verdict(docs):
     assert {n for n, _, _ in quality_rules.order_rules(docs, rules)} == set(rules)
 
 
+def test_rule_order_is_the_same_on_reruns_and_covers_all_rows(spark):
+    rules = quality_rules.base_rules() | quality_rules.text_rules()
+    prose = " ".join(f"word{i}" for i in range(60))
+    odd = spark.range(4000).select(F.when(F.col("id") >= 3000, F.lit("#$% " * 60)).otherwise(F.lit(prose)).alias("text")).repartition(8)
+    first = quality_rules.order_rules(odd, rules)
+    assert first == quality_rules.order_rules(odd, rules)
+    share = {name: rejected for name, _, rejected in first}
+    assert 0.2 < share["symbols"] < 0.3 and share["few_words"] == 0  # the last rows are sampled like the first
+    assert [x[0] for x in first[:2]] == ["symbols", "repeats"] and share["repeats"] == share["symbols"]  # equal shares: the cheaper first
+    cost = {name: seconds for name, seconds, _ in first}
+    assert max(cost, key=cost.get) == "repeats"
+
+
+def test_cascade_keeps_the_rows_that_the_measures_keep(docs):
+    clash = docs.withColumns({c: F.lit("x") for c in ("n_words", "kept", "words")})
+    want = {repr(r["doc_id"]) for r in quality_rules.apply_rules(docs).where("kept").collect()}
+    got = quality_rules.kept_rows(clash)
+    assert {repr(r["doc_id"]) for r in got.collect()} == want and got.columns == clash.columns
+    long = docs.withColumn("text", F.concat_ws(" ", F.transform(F.sequence(F.lit(0), F.lit(400000)), lambda i: F.concat(F.lit("w"), i))))  # 3 MB a text
+    assert quality_rules.kept_rows(long.limit(2)).count() == 2
+    assert quality_rules.kept_rows(docs.where("false")).isEmpty()
+
+
+def test_planted_license_lines_are_found(spark):
+    """Labels by plain search for the lines that the tables hold, not by the templates."""
+    lines = {"gpl": "this work is licensed under the gnu general public license", "rights-reserved": "all rights reserved", "mit": "released under the mit license", "cc": "licensed under cc by-nc", "apache": "licensed under the apache license, version 2.0"}
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    found = {r["doc_id"]: set(r["labels"].split(",")) for r in license_scan.op1_license_scan(docs).collect()}
+    want = [(r["doc_id"], label) for r in docs.where("text IS NOT NULL").collect() for label, line in lines.items() if line in r["text"].lower()]
+    assert len(want) >= 20 and all(label in found[i] for i, label in want)
+    notices = [r for r in license_scan.NOTICES if len(r[1].split()) >= 12]
+    odd = [(i, " ".join(["lorem"] * 30 + w[:6] + ["inserted"] + w[6:] + ["ipsum"] * 30)) for i, w in enumerate(n[1].split() for n in notices)]
+    got = {r["doc_id"]: r["labels"].split(",") for r in license_scan.op1_license_scan(spark.createDataFrame(odd, "doc_id long, text string")).collect()}
+    assert all(label in got[i] for i, (label, _) in enumerate(notices))
+
+
 def test_native_operators_run_no_python(docs):
     for fn in (license_scan.op1_license_scan, quality_rules.op9_quality_cascade, mixing.op10_curriculum_mix):
         plan = fn(docs.coalesce(1))._jdf.queryExecution().executedPlan().toString()
