@@ -239,6 +239,35 @@ def test_lm_gradient_sums_equal_a_loop():
         assert np.abs(total - want[used]).max() < 1e-5
 
 
+def test_lm_head_is_searched_by_first_bits_or_whole():
+    r = np.random.default_rng(4)
+    spread, crowded = (np.unique(r.integers(0, top, 3000, dtype=np.uint64)) for top in (2**64 - 1, 1 << 20))
+    for head, by_bits in ((spread, True), (crowded, False), (spread[:1], True)):
+        model = lm_scoring.Model(head, np.arange(len(head), 0, -1))
+        assert (model.starts() is not None) == by_bits
+        h = np.concatenate([head, head + np.uint64(1), r.integers(0, 2**64 - 1, 3000, dtype=np.uint64), np.array([0, 2**64 - 1], np.uint64)])
+        assert (model.find(h) == np.searchsorted(head, h)).all()
+        place = {int(x): i for i, x in enumerate(head)}
+        assert model.leaves(h).tolist() == [place.get(int(x), len(head)) for x in h]
+
+
+def test_lm_softmax_needs_no_largest_value_but_bears_any():
+    r = np.random.default_rng(5)
+    model = lm_scoring.Model(np.arange(1, 4, dtype=np.uint64), np.ones(3, np.int64))
+    n = lm_scoring.LINES + 7  # the second block is short
+    rows, goal = [r.integers(0, 50, n) for _ in range(3)], r.integers(0, 16, n)
+    fixed, node = r.normal(0, 3, (9, 16)).astype(np.float32), r.integers(0, 9, n)
+    for weight in (1.0, 60.0, -60.0):  # the last two leave the range of float32 unless the line is moved
+        table = (weight + r.normal(0, 1, (50, 16))).astype(np.float32)
+        x = sum(table[k].astype(float) for k in rows) + fixed[node]
+        x -= x.max(axis=1, keepdims=True)
+        p = np.exp(x) / np.exp(x).sum(axis=1, keepdims=True)
+        slopes = p.copy()
+        slopes[np.arange(n), goal] -= 1
+        assert np.abs(model.softmax(table, rows, fixed, node, goal) - slopes).max() < 1e-4
+        assert np.abs(model.log_softmax(table, rows, fixed, node, goal) - np.log10(p[np.arange(n), goal])).max() < 1e-4
+
+
 def test_lm_tables_grow_with_the_vocabulary():
     small, large = lm_scoring.table_bits(100), lm_scoring.table_bits(20000)
     assert small == (lm_scoring.CLASS_BITS, lm_scoring.SLOT_BITS) and 1 << large[0] >= 4 * 20000 and 1 << large[1] >= 8 * 20000
