@@ -3,6 +3,7 @@
 import pytest
 
 from earlyfold import queries
+from earlyfold.plans import cost
 
 
 def rows_read(spark) -> int:
@@ -21,3 +22,22 @@ def test_a_table_without_rows_is_found_out_by_reading(spark, sf, program):
     assert rows_read(spark) - before >= n
     odd = events.selectExpr("CASE WHEN event_id % 2 = 0 THEN '' WHEN event_id % 3 = 0 THEN NULL ELSE event_type END AS event_type")
     assert odd.where(queries.NO_ROW).isEmpty()
+
+
+@pytest.mark.parametrize("name", ("io_model",))
+def test_a_measure_reads_its_table(spark, sf, name):
+    n, before = spark.read.parquet(f"{sf}/events.parquet").count(), rows_read(spark)
+    queries.QUERIES[name](spark, sf).collect()
+    assert rows_read(spark) - before >= n
+
+
+def test_transfers_of_the_published_scenario_and_of_odd_runs(spark):
+    got = {(r["n"], r["program"]): tuple(r)[3:] for r in queries.QUERIES["io_model"](spark, "/root/testdata/sf0.01").collect()}
+    want = {(n, "rounds"): (2 * n - 1, 2 * n - 2, n - 1) for n in (100, 10, 2, 1)} | {(n, "chain"): (n, n, 0) for n in (100, 10, 2, 1)}
+    assert got == want
+    for n in (100, 10, 2, 1):
+        for t in (cost.io_rounds(n), cost.io_chain(n)):
+            assert got[n, t.program] == (t.reads_published, t.reads_counted, t.writes)
+    odd = spark.createDataFrame([(-1,), (None,), (0,), (99,), (250,), (250,)], "at long")
+    assert [tuple(r) for r in cost.run_counts(odd, "at", [100]).collect()] == [(100, 4)]
+    assert cost.io_model(cost.run_counts(odd.where("false"), "at", [100])).isEmpty()
