@@ -37,7 +37,7 @@ def test_query(spark, sf, duck, name):
     df = queries.QUERIES[name](spark, sf)
     cols = sorted(df.columns)
     if name == "level_table":
-        assert df.count() == 8
+        assert df.count() == 5  # 10, 5, 3, 2 and 1 runs of 1,000 events
     want = duck.sql(f"SELECT {', '.join(cols)} FROM ({queries.ORACLE_SQL[name]})").fetchall()
     assert sorted((plain(tuple(r)) for r in df.select(*cols).collect()), key=repr) == sorted(map(plain, want), key=repr)
 

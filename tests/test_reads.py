@@ -24,7 +24,7 @@ def test_a_table_without_rows_is_found_out_by_reading(spark, sf, program):
     assert odd.where(queries.NO_ROW).isEmpty()
 
 
-@pytest.mark.parametrize("name", ("io_model",))
+@pytest.mark.parametrize("name", ("io_model", "level_table"))
 def test_a_measure_reads_its_table(spark, sf, name):
     n, before = spark.read.parquet(f"{sf}/events.parquet").count(), rows_read(spark)
     queries.QUERIES[name](spark, sf).collect()
@@ -41,3 +41,8 @@ def test_transfers_of_the_published_scenario_and_of_odd_runs(spark):
     odd = spark.createDataFrame([(-1,), (None,), (0,), (99,), (250,), (250,)], "at long")
     assert [tuple(r) for r in cost.run_counts(odd, "at", [100]).collect()] == [(100, 4)]
     assert cost.io_model(cost.run_counts(odd.where("false"), "at", [100])).isEmpty()
+
+
+def test_levels_of_the_published_scenario(spark):
+    got = sorted(tuple(r) for r in queries.QUERIES["level_table"](spark, "/root/testdata/sf0.01").collect())
+    assert got == [(0, 100), (1, 50), (2, 25), (3, 13), (4, 7), (5, 4), (6, 2), (7, 1)]
