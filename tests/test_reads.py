@@ -3,6 +3,7 @@
 import pytest
 
 from earlyfold import queries
+from earlyfold.functions import kernels as K
 from earlyfold.plans import cost
 
 
@@ -24,7 +25,7 @@ def test_a_table_without_rows_is_found_out_by_reading(spark, sf, program):
     assert odd.where(queries.NO_ROW).isEmpty()
 
 
-@pytest.mark.parametrize("name", ("io_model", "level_table"))
+@pytest.mark.parametrize("name", ("io_model", "level_table", "toy_collapse"))
 def test_a_measure_reads_its_table(spark, sf, name):
     n, before = spark.read.parquet(f"{sf}/events.parquet").count(), rows_read(spark)
     queries.QUERIES[name](spark, sf).collect()
@@ -46,3 +47,14 @@ def test_transfers_of_the_published_scenario_and_of_odd_runs(spark):
 def test_levels_of_the_published_scenario(spark):
     got = sorted(tuple(r) for r in queries.QUERIES["level_table"](spark, "/root/testdata/sf0.01").collect())
     assert got == [(0, 100), (1, 50), (2, 25), (3, 13), (4, 7), (5, 4), (6, 2), (7, 1)]
+
+
+def test_collapse_of_the_literal_run_and_of_runs_of_events(spark, sf):
+    literal = spark.range(1).select(queries.show(K.collapse_run(queries.pairs((1, 1), (1, 2), (2, 9)), K.add, queries.KIND)))
+    assert literal.first()[0] == "1:3 2:9"
+    want = {}
+    for e in spark.read.parquet(f"{sf}/events.parquet").select("event_id", "user_id").collect():
+        run = want.setdefault(e["event_id"] // 100, {})
+        run[e["user_id"] % 10] = run.get(e["user_id"] % 10, 0) + e["event_id"] % 13
+    got = dict(map(tuple, queries.QUERIES["toy_collapse"](spark, sf).collect()))
+    assert got == {r: " ".join(f"{a}:{b}" for a, b in sorted(run.items())) for r, run in want.items()}
