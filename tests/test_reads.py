@@ -25,7 +25,7 @@ def test_a_table_without_rows_is_found_out_by_reading(spark, sf, program):
     assert odd.where(queries.NO_ROW).isEmpty()
 
 
-@pytest.mark.parametrize("name", ("io_model", "level_table", "toy_collapse"))
+@pytest.mark.parametrize("name", ("io_model", "level_table", "rewrite_measures", "toy_collapse"))
 def test_a_measure_reads_its_table(spark, sf, name):
     n, before = spark.read.parquet(f"{sf}/events.parquet").count(), rows_read(spark)
     queries.QUERIES[name](spark, sf).collect()
@@ -58,3 +58,13 @@ def test_collapse_of_the_literal_run_and_of_runs_of_events(spark, sf):
         run[e["user_id"] % 10] = run.get(e["user_id"] % 10, 0) + e["event_id"] % 13
     got = dict(map(tuple, queries.QUERIES["toy_collapse"](spark, sf).collect()))
     assert got == {r: " ".join(f"{a}:{b}" for a, b in sorted(run.items())) for r, run in want.items()}
+
+
+def test_tuples_of_scans_before_and_after_the_derivation(spark, sf):
+    n, before = spark.read.parquet(f"{sf}/events.parquet").count(), rows_read(spark)
+    got = {r["aggregate"]: r.asDict() for r in queries.QUERIES["rewrite_measures"](spark, sf).collect()}
+    assert (got["avg"]["tuples_before"], got["avg"]["tuples_after"], got["avg"]["differences"]) == (2 * n, n, 0)
+    assert (got["sum"]["tuples_before"], got["sum"]["tuples_after"], got["sum"]["differences"]) == (n, n, 0)
+    assert rows_read(spark) - before >= 2 * n
+    none = spark.read.parquet(f"{sf}/events.parquet").where("false")
+    assert cost.tuples_scanned(none, ["event_type"], [(), ()], "tuples").first()["tuples"] == 0
